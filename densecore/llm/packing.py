@@ -9,7 +9,9 @@ offset without any shuffle of texts or ids. The offsets are one row per task of
 
 from __future__ import annotations
 
+import json
 import re
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,55 +25,85 @@ from densecore.storage import stage
 
 LENGTH = 1024
 END_ID = 0
-_CACHE_MOST = 400_000
+_CACHE_MOST = 300_000
 #: The tokenizer starts a piece at every blank that is followed by something else than white space.
 _RUN = re.compile(r" (?=\s|$)")
+_TAIL = ".,;:!?"
 _START = re.compile(r" (?=\S)")
 _MOST_BYTES = 24_000_000
 
 
+def _byte_alphabet() -> dict[str, int]:
+    """The character that stands for each byte in a byte-level vocabulary: printable Latin-1 bytes stand for themselves."""
+    plain = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    rest = [b for b in range(256) if b not in set(plain)]
+    return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
+
+
 class Encoder:
-    """Ids of whole texts by a tokenizer file, word by word with a cache.
+    """Ids of whole texts by a byte-level tokenizer file, word by word with a cache.
 
-    The byte-level pre-tokenizer starts a new piece at every blank that is followed by something else than white
-    space, so a text's ids are those of the stretches between such blanks, one after the other.
+    The pre-tokenizer starts a new piece at every blank that is followed by something else than white space, so a
+    text's ids are those of the stretches between such blanks, one after the other. Stretches that aren't cached are
+    merged by the file's vocabulary in rank order (ids of a byte-level vocabulary are its merge ranks), by a faster
+    library than the one the file is written for; special tokens' strings in a text are ordinary text.
     """
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
-        self.first: dict[str, bytes] = {}
+        from densecore import _tokenizer_assets
+        import tiktoken
+
+        with open(path, encoding="utf-8") as file:
+            spec = json.load(file)
+        if spec["pre_tokenizer"]["type"] != "ByteLevel" or not spec["pre_tokenizer"]["use_regex"] or spec["normalizer"]:
+            raise ValueError(f"{path}: a plain byte-level tokenizer is needed")
+        special = {t["content"] for t in spec["added_tokens"]}
+        byte = _byte_alphabet()
+        ranks = {bytes(byte[c] for c in token): i for token, i in spec["model"]["vocab"].items() if token not in special}
+        encoding = tiktoken.Encoding("pieces", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        self._merge, self._merge_piece = encoding.encode_ordinary, encoding._encode_single_piece
+        self.first: dict[str, bytes] = {"": b""}
         self.later: dict[str, bytes] = {}
-
-    def _learn(self, cache: dict[str, bytes], words: set[str], lead: str) -> None:
-        if len(cache) + len(words) > _CACHE_MOST:
-            cache.clear()
-        fresh = list(words)
-        for word, found in zip(fresh, self.tokenizer.encode_batch_fast([lead + w for w in fresh], add_special_tokens=False), strict=True):
-            cache[word] = np.array(found.ids, dtype="<u4").tobytes()
+        self.older: dict[str, bytes] = {}
+
+    def _ids(self, text: str) -> bytes:
+        return array("I", self._merge(text)).tobytes()
+
+    def _learn(self, words: set[str]) -> None:
+        """Every one of ``words`` gets its ids; half of the cache is let go when it is full."""
+        if len(self.later) > _CACHE_MOST:
+            self.older, self.later = self.later, {}
+        older, later, piece = self.older, self.later, self._merge_piece
+        for word in words:
+            found = older.get(word)
+            if found is None:
+                if word.isalpha():  # letters only are one piece
+                    found = array("I", piece(" " + word)).tobytes()
+                elif (core := word.rstrip(_TAIL)).isalpha():  # and so is what follows them
+                    found = later.get(core) or older.get(core)
+                    if found is None:
+                        found = later[core] = array("I", piece(" " + core)).tobytes()
+                    found += self._ids(word[len(core) :])
+                else:
+                    found = self._ids(" " + word)
+            later[word] = found
 
     def encode(self, text: str) -> bytes:
         """Little-endian unsigned 32-bit ids."""
-        if not text:
-            return b""
         head, *words = _START.split(text) if _RUN.search(text) else text.split(" ")
-        later = self.later
-        fresh = {w for w in words if w not in later}
-        if fresh:
-            self._learn(later, fresh, " ")
-            later = self.later
-            if len(fresh) < len(words):
-                missing = {w for w in words if w not in later}  # the cache may have been emptied
-                if missing:
-                    self._learn(later, missing, " ")
-        if head not in self.first:
-            if head:
-                self._learn(self.first, {head}, "")
+        start = self.first.get(head)
+        if start is None:
+            start = self._ids(head)
+            if len(self.first) < _CACHE_MOST:
+                self.first[head] = start
+        try:
+            return start + b"".join(map(self.later.__getitem__, words))
+        except KeyError:
+            if len(self.later) > _CACHE_MOST:
+                self._learn(set(words))
             else:
-                self.first[head] = b""
-        return self.first[head] + b"".join(map(later.__getitem__, words))
+                self._learn({w for w in words if w not in self.later})
+        return start + b"".join(map(self.later.__getitem__, words))
 
 
 def _tokenise(path: str, columns: list[str], schema: pa.Schema):
