@@ -177,7 +177,7 @@ def drop_nodes(index: CompactIndex, nodes: DataFrame, strategy: str = "auto") ->
     left = nodes.where(F.col("side") == basic.LEFT).select(F.col("id").alias("u"))
     right = nodes.where(F.col("side") == basic.RIGHT).select(F.col("id").alias("v"))
     edges = index.edges.select("u", "v")
-    return delete_batch(index, edges.join(left, "u", "left_semi").union(edges.join(right, "v", "left_semi")).distinct(), strategy)
+    return delete_batch(index, edges.join(left, "u", "left_semi").select("u", "v").union(edges.join(right, "v", "left_semi").select("u", "v")).distinct(), strategy)
 
 
 def bundle(indexes: dict[str, CompactIndex], deltas: dict[str, DataFrame]) -> dict[str, tuple[CompactIndex, Report]]:

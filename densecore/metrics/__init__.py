@@ -1 +1 @@
-"""metrics"""
+"""Measures of time, size, change and cluster cost."""

@@ -130,7 +130,7 @@ query("two_way_index")(lambda s, d: TwoWayIndex.build(_g(s, d)).points())
 query("two_way_core", oracles.core_nodes(G1, 2, 9))(lambda s, d: TwoWayIndex.build(_g(s, d)).core(2, 9))
 query("index_agreement", _NO_NODE)(lambda s, d: two_way_index.agreement_faults(CompactIndex.build(_g(s, d)).rows, TwoWayIndex.build(_g(s, d))).select("side", "id"))
 query("peel_counts", f"WITH t AS ({oracles.raised(G1, 'K', 0, 1, 7)}) SELECT (max(deg) FILTER (WHERE side = 0) + max(deg) FILTER (WHERE side = 1))::BIGINT AS two_way, (SELECT 2 * max(reach) - 1 FROM t)::BIGINT AS compact FROM ({_SIDES})")(lambda s, d: two_way_index.peel_counts(_g(s, d), CompactIndex.build(_g(s, d)).k_max()))
-query("order_count", "SELECT a, b, (factorial(a + b) / (factorial(a) * factorial(b)))::BIGINT AS orders FROM range(1, 7) x(a) CROSS JOIN range(1, 7) y(b)")(lambda s, d: s.createDataFrame([(a, b, order_count(a, b)) for a in range(1, 7) for b in range(1, 7)], "a bigint, b bigint, orders bigint"))
+query("order_count", "SELECT a, b, (factorial((a + b)::INT) / (factorial(a::INT) * factorial(b::INT)))::BIGINT AS orders FROM range(1, 7) x(a) CROSS JOIN range(1, 7) y(b)")(lambda s, d: s.createDataFrame([(a, b, order_count(a, b)) for a in range(1, 7) for b in range(1, 7)], "a bigint, b bigint, orders bigint"))
 
 # --- maintenance: the diagonal after the change, against peeling the changed edges
 

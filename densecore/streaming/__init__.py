@@ -1 +1 @@
-"""streaming"""
+"""Graphs that change as streams."""
