@@ -81,12 +81,13 @@ def _grouped(index: CompactIndex, edges: DataFrame, delta: DataFrame, insert: bo
     shared = spark.sparkContext.broadcast((graph, diagonal, ends))
     top = int((diagonal >> 32).max()) if graph.n else 0
     marks = spark.createDataFrame([(d, k) for k in range(2, top + 1) for d in "AB"] or [("A", 2)], "dir string, fixed int")
-    blank = marks.select("dir", "fixed", F.lit(None).cast("tinyint").alias("side"), F.lit(None).cast("bigint").alias("id"), F.lit(None).cast("int").alias("reach"), F.lit(None).cast("int").alias("layer"))
+    # a marker row makes a lane known that has no rows yet; it has no nulls, so ids stay integers in pandas
+    blank = marks.select("dir", "fixed", F.lit(-1).cast("tinyint").alias("side"), F.lit(0).cast("bigint").alias("id"), F.lit(0).alias("reach"), F.lit(0).alias("layer"))
 
     def lane(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         own, diag, at = shared.value
         direction, fixed = key
-        before = arrays.lane_values(own, rows.dropna(subset=["id"]))
+        before = arrays.lane_values(own, rows[rows["side"] >= 0])
         value, (seen, rounds, waves) = _settle(own, before, (diag >> 32) >= fixed, at, direction, int(fixed), int(fixed), insert)
         out = arrays.lane_rows(own, value, direction, fixed).assign(note=None)
         note = pd.DataFrame({"dir": [direction], "fixed": [np.int32(fixed)], "side": pd.array([None], "Int8"), "id": pd.array([None], "Int64"), "reach": pd.array([seen], "Int32"), "layer": pd.array([rounds], "Int32"), "note": [json.dumps([[int(t), int(j)] for t, j in waves])]})

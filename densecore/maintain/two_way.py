@@ -28,12 +28,12 @@ def _apply(index: TwoWayIndex, batch: DataFrame, insert: bool, limit: int) -> Tw
     shared = spark.sparkContext.broadcast((graph, ends))
     top = basic.param_bounds(edges).first()
     marks = [("A", b) for b in range(1, top["b_max"] + 1)] + [("B", a) for a in range(1, top["a_max"] + 1)]
-    blank = spark.createDataFrame(marks or [("A", 1)], "dir string, fixed int").select("dir", "fixed", F.lit(None).cast("tinyint").alias("side"), F.lit(None).cast("bigint").alias("id"), F.lit(None).cast("int").alias("reach"), F.lit(None).cast("int").alias("layer"))
+    blank = spark.createDataFrame(marks or [("A", 1)], "dir string, fixed int").select("dir", "fixed", F.lit(-1).cast("tinyint").alias("side"), F.lit(0).cast("bigint").alias("id"), F.lit(0).alias("reach"), F.lit(0).alias("layer"))
 
     def lane(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         own, at = shared.value
         direction, fixed = key
-        before = arrays.lane_values(own, rows.dropna(subset=["id"]))
+        before = arrays.lane_values(own, rows[rows["side"] >= 0])
         domain = kernel.core_mask(own, *((1, fixed) if direction == "A" else (fixed, 1)))
         return arrays.lane_rows(own, _settle(own, before, domain, at, direction, int(fixed), 1, insert)[0], direction, fixed)
 
