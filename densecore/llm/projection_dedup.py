@@ -75,14 +75,20 @@ def found_pairs(nodes: DataFrame, threshold: float = THRESHOLD, passes: int = PA
     return pairs.groupBy("a", "b").agg(F.max("cosine").alias("cosine"))
 
 
-def _unit(column: str):
-    wide = F.transform(F.col(column), lambda v: v.cast("double"))
-    usable = F.col(column).isNotNull() & (F.size(column) > 0) & F.forall(wide, lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < F.lit(float("inf"))))
-    # scaled by the largest component first, so that squares neither overflow nor vanish
-    most = F.array_max(F.transform(wide, lambda v: F.abs(v)))
-    scaled = F.transform(wide, lambda v: v / most)
-    length = F.sqrt(F.aggregate(scaled, F.lit(0.0), lambda s, v: s + v * v))
-    return F.when(usable & (most > 0), F.transform(scaled, lambda v: v / length))
+def _unit_vectors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Vectors at unit length in double precision; null for those that can't be compared."""
+    for batch in batches:
+        out = []
+        for given in batch["vector"]:
+            unit = None
+            if given is not None and len(given):
+                v = np.array([np.nan if x is None else x for x in given], np.float64)
+                most = np.abs(v).max()
+                if np.isfinite(v).all() and most > 0:
+                    v = v / most  # squares neither overflow nor vanish
+                    unit = v / np.sqrt(v @ v)
+            out.append(unit)
+        yield pd.DataFrame({"id": batch["id"].astype("Int64"), "vector": pd.Series(out, dtype=object)})
 
 
 def near_dedup(vectors: DataFrame, id_column: str = "vec_id", column: str = "embedding", threshold: float = THRESHOLD, passes: int = PASSES, window: int = WINDOW) -> DataFrame:
@@ -92,7 +98,8 @@ def near_dedup(vectors: DataFrame, id_column: str = "vec_id", column: str = "emb
     different widths, and rows without an id. Rows that share an id are one node. Equal vectors link with each other.
     An empty table gives no rows.
     """
-    rows = vectors.select(F.col(id_column).cast("bigint").alias("id"), _unit(column).alias("vector"))
+    given = vectors.select(F.col(id_column).cast("bigint").alias("id"), F.col(column).alias("vector"))
+    rows = stage(given.mapInPandas(_unit_vectors, "id bigint, vector array<double>"), "unit-vectors")
     classes = stage(rows.where("id IS NOT NULL AND vector IS NOT NULL").groupBy("vector").agg(F.min("id").alias("node"), F.count_distinct("id").alias("n")), "vector-classes")
     pairs = stage(found_pairs(classes.select("node", "vector"), threshold, passes, window), "vector-pairs")
     part = stage(connected_components(pairs.select(F.col("a").alias("u"), F.col("b").alias("v"))), "vector-components")
