@@ -109,32 +109,38 @@ def score_texts(texts: list[str | None], table: np.ndarray, bias: float) -> np.n
     return 1 / (1 + np.exp(-np.clip(logit, -50, 50)))
 
 
-def train(docs: DataFrame, labels: DataFrame, sample: tuple[int, int] = SAMPLE) -> SubwordSoftmax:
-    """Fit on labelled rows of ``docs`` (doc_id, text) by ``labels`` (doc_id, toxic), bounded in each class.
+def _fit(rows: pd.DataFrame) -> pd.DataFrame:
+    """One row: the sample's logits by bucket as bytes, and the bias."""
+    rows = rows.sort_values(["doc_id", "text"])
+    if rows["toxic"].nunique() < 2:
+        table, bias = np.zeros(BUCKETS, np.float32), 2.0 * float(rows["toxic"].iloc[0]) - 1
+    else:
+        table, bias = SubwordSoftmax().fit(rows["text"].tolist(), rows["toxic"].to_numpy()).logit_by_bucket()
+    return pd.DataFrame({"logits": [table.astype(np.float32).tobytes()], "bias": [bias]})
+
 
-    Rows with a null label or text are left out; a table of labels without one of the classes gives the untrained
-    model with bias to the class that is there. The sample, and nothing that grows with the table, reaches the driver.
+def train(docs: DataFrame, labels: DataFrame, sample: tuple[int, int] = SAMPLE) -> tuple[np.ndarray, float]:
+    """Logits by bucket and bias, fitted on labelled rows of ``docs`` (doc_id, text) by ``labels`` (doc_id, toxic).
+
+    Rows with a null label or text are left out. Labels of one class only give a model that always says it, no labels one
+    that says 0. The sample is bounded in each class, so one task trains on it, and the driver gets one number a bucket.
     """
     marked = labels.where("toxic IN (0, 1) AND doc_id IS NOT NULL").select("doc_id", "toxic").dropDuplicates(["doc_id"])
     no, yes = (bounded_sample(marked.where(F.col("toxic") == k), "doc_id", sample[k]) for k in (0, 1))
-    chosen = no.union(yes)
-    rows = docs.where("text IS NOT NULL").select("doc_id", "text").join(F.broadcast(chosen), "doc_id").toPandas().sort_values(["doc_id", "text"])
-    model = SubwordSoftmax()
-    if rows["toxic"].nunique() < 2:
-        if len(rows):
-            model.bias[int(rows["toxic"].iloc[0])] = 1
-        model.embedding[:] = 0
-        return model
-    return model.fit(rows["text"].tolist(), rows["toxic"].to_numpy())
+    rows = docs.where("text IS NOT NULL").select("doc_id", "text").join(F.broadcast(no.union(yes)), "doc_id")
+    found = rows.groupBy(F.lit(0).alias("all")).applyInPandas(lambda key, own: _fit(own), "logits binary, bias double").first()
+    if found is None:
+        return np.zeros(BUCKETS, np.float32), -1.0
+    return np.frombuffer(found["logits"], np.float32), found["bias"]
 
 
-def predict(docs: DataFrame, model: SubwordSoftmax, text: str = "text", keep_text: bool = False) -> DataFrame:
+def predict(docs: DataFrame, model: tuple[np.ndarray, float], text: str = "text", keep_text: bool = False) -> DataFrame:
     """``docs`` plus ``score`` and ``predicted`` (replaced where they exist); without ``text`` unless ``keep_text``.
 
     Null, empty and letterless texts get the score of the bias alone. An empty table gives no rows.
     """
     others = docs.drop("score", "predicted", text)
-    held = docs.sparkSession.sparkContext.broadcast(model.logit_by_bucket())
+    held = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         table, bias = held.value
