@@ -56,7 +56,7 @@ def test_stream_equals_batch(spark, tmp_path):
     query = updates.maintain_stream(updates.read_updates(spark, source), root, str(tmp_path / "checkpoint"))
     query.awaitTermination(180)
     assert query.exception() is None
-    now = set(base) | {(0, 0), (5, 5)}
+    now = set(base) | {(0, 0), (1, 2)}
     want = CompactIndex.build(spark.createDataFrame(sorted(now), "u bigint, v bigint"))
     got = store.load(spark, root)
     assert sorted(map(tuple, got.edges.select("u", "v").collect())) == sorted(now)
