@@ -10,10 +10,11 @@ Frequencies decide only about order and cost, never about results: they are esti
 proven size (words with at least WORD_SHARE of all words; shingles with at least SHINGLE_SHARE of the
 documents, by partial counts).
 
-Pairs are never expanded inside a group of copies. Equal sets are one node first. Then every token's list
-is compared with its leader only, and the links found are contracted into components; what is left to
-compare are pairs of documents that share enough prefix tokens and are not connected yet. Verification is
-exact, on the whole sets.
+Pairs are never expanded inside a group of copies. Equal sets are linked first. Then, for a few rounds, every
+document is compared with one leader of its tokens' lists, and the links found are contracted into
+components; what is left to compare are pairs of documents that share enough prefix tokens, are not connected
+yet, and whose signatures (parities of hashed slots, a lower bound of the difference) allow the similarity.
+Verification is exact, on the whole sets.
 """
 
 from __future__ import annotations
@@ -39,6 +40,8 @@ SHINGLE_SHARE = 5e-4
 FREQUENT_MOST = 1 << 17  # tokens kept of the frequent ones, the most frequent first
 #: Cost of a set element in verification, against one entry of a token's list.
 VERIFY_COST = 0.05
+#: Rounds in which each document meets one leader, before all remaining pairs are looked at.
+LEADER_TURNS = 2
 _ROWS = 60_000
 _WORDS_HELD = 300_000
 _FILTER_BITS = 1 << 24
@@ -52,23 +55,24 @@ class Shingler:
         self.held: dict[bytes, int] = {}
 
     def words(self, text: str | None) -> np.ndarray:
-        """Hashes of the words of a text, A-Z in lower case."""
+        """62-bit hashes of the words of a text, A-Z in lower case."""
         words = (text or "").encode("utf-8", "surrogatepass").lower().split()
         held = self.held
         try:
-            return np.array(list(map(held.__getitem__, words)), np.uint64)
+            return np.fromiter(map(held.__getitem__, words), np.int64, len(words))
         except KeyError:
             if len(held) > _WORDS_HELD:
                 held.clear()
             digest = xxhash.xxh3_64_intdigest
             for w in words:
                 if w not in held:
-                    held[w] = digest(w)
-        return np.array(list(map(held.__getitem__, words)), np.uint64)
+                    held[w] = digest(w) >> 2
+        return np.fromiter(map(held.__getitem__, words), np.int64, len(words))
 
     def sequences(self, words: np.ndarray) -> np.ndarray:
         """One hash per shingle in text order; the whole sequence as one where there are fewer words than a shingle has."""
         width = min(self.width, len(words))
+        words = words.view(np.uint64)
         if not width:
             return words
         h = np.full(len(words) - width + 1, width, np.uint64)
@@ -85,12 +89,55 @@ def _signed(a: np.ndarray) -> pa.Array:
     return pa.array(a.view(np.int64), pa.int64())
 
 
-_SCAN = pa.schema([("kind", pa.int32()), ("id", pa.int64()), ("n", pa.int64()), ("f1", pa.int64()), ("f2", pa.int64())])
-_DOC, _WORD, _TOKEN = 0, 1, 2
+def parities(tokens: np.ndarray) -> bytes:
+    """For each of about half as many slots as there are tokens whether an odd number of tokens falls into it.
+
+    Two sets differ in at least as many tokens as their parities do in bits.
+    """
+    bits = 64
+    while 2 * bits < len(tokens):
+        bits *= 2
+    odd = np.bincount((tokens & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(odd.astype(np.uint8)).tobytes()
+
+
+def signature(tokens: np.ndarray) -> np.ndarray:
+    """Parities in 256 slots as four integers: what a join's condition can compare."""
+    odd = np.bincount((tokens >> np.uint64(40) & np.uint64(255)).astype(np.int64), minlength=256) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
+def least_difference(a: bytes, b: bytes) -> int:
+    """A lower bound of the number of tokens that only one of two sets has, from their parities."""
+    x, y = np.frombuffer(a, np.uint8), np.frombuffer(b, np.uint8)
+    while len(x) > len(y):  # slots are low bits of the hash, so halves of a longer table fall together
+        x = x[: len(x) // 2] ^ x[len(x) // 2 :]
+    while len(y) > len(x):
+        y = y[: len(y) // 2] ^ y[len(y) // 2 :]
+    return int(np.bitwise_count(x ^ y).sum())
+
+
+_SCAN = pa.schema([("kind", pa.int32()), ("id", pa.int64()), ("n", pa.int64()), ("f1", pa.int64()), ("f2", pa.int64()), ("parity", pa.binary()), *((k, pa.int64()) for k in ("s0", "s1", "s2", "s3"))])
+_SCAN_SQL = "kind int, id bigint, n bigint, f1 bigint, f2 bigint, parity binary, s0 bigint, s1 bigint, s2 bigint, s3 bigint"
+_SIGNATURE = ("s0", "s1", "s2", "s3")
+_DOC, _WORD, _TOKEN, _TOTAL = 0, 1, 2, 3
+_SLOTS = 1 << 20
+
+
+def _frequent(values: np.ndarray, least: float, slots: int = _SLOTS) -> tuple[np.ndarray, np.ndarray]:
+    """Values that occur ``least`` times or more, with counts; only those in slots that are full enough are sorted."""
+    slot = (values & np.array(slots - 1, values.dtype)).astype(np.int64)
+    full = np.bincount(slot, minlength=slots) >= least
+    value, count = np.unique(values[full[slot]], return_counts=True)
+    return value[count >= least], count[count >= least]
 
 
 def _scan(width: int):
-    """Kind 0: id, set size, the set's fingerprint. Kind 1 and 2: frequent words and shingles of a batch, with counts."""
+    """Kind 0: id, set size, the set's fingerprint and parities. Kinds 1 and 2: frequent words and shingles of a batch, with counts."""
+
+    def other(kind: int, ids: np.ndarray, n: np.ndarray, f1: np.ndarray) -> pa.RecordBatch:
+        zero = np.zeros(len(ids), np.int64)
+        return pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), kind, np.int32)), _signed(ids), pa.array(n.astype(np.int64)), pa.array(f1), pa.array(zero), pa.nulls(len(ids), pa.binary()), *[pa.array(zero)] * 4], schema=_SCAN)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler(width)
@@ -103,60 +150,59 @@ def _scan(width: int):
             for i in range(batch.num_rows):
                 own = shingler.words(texts[i].as_py())
                 found = np.unique(shingler.sequences(own))
-                print_ = xxhash.xxh3_128_intdigest(found.tobytes())
-                rows.append((len(found), print_ & (2**64 - 1), print_ >> 64))
+                mark = xxhash.xxh3_128_intdigest(found.tobytes())
+                rows.append((len(found), mark & (2**64 - 1), mark >> 64, parities(found), signature(found)))
                 words.append(own)
                 tokens.append(found)
                 held += len(own)
                 if held > 2_000_000 or i == batch.num_rows - 1:
                     n = np.array([r[0] for r in rows], np.int64)
                     f1, f2 = np.array([r[1] for r in rows], np.uint64), np.array([r[2] for r in rows], np.uint64)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(n), np.int32)), ids.slice(start, len(n)), pa.array(n), _signed(f1), _signed(f2)], schema=_SCAN)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(n), np.int32)), ids.slice(start, len(n)), pa.array(n), _signed(f1), _signed(f2), pa.array([r[3] for r in rows], pa.binary()), *map(pa.array, np.stack([r[4] for r in rows], 1))], schema=_SCAN)
                     for kind, many, least in ((_WORD, words, max(2, WORD_SHARE * held)), (_TOKEN, tokens, max(3, SHINGLE_SHARE * len(n)))):
-                        value, count = np.unique(np.concatenate(many), return_counts=True)
-                        value, count = value[count >= least], count[count >= least]
-                        zero = pa.array(np.zeros(len(value), np.int64))
-                        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(value), kind, np.int32)), _signed(value), pa.array(count.astype(np.int64)), zero, zero], schema=_SCAN)
-                    # what all words of the batch add up to
-                    yield pa.RecordBatch.from_arrays([pa.array([3], pa.int32()), pa.array([0]), pa.array([held]), pa.array([len(n)]), pa.array([0])], schema=_SCAN)
+                        value, count = _frequent(np.concatenate(many), least)
+                        yield other(kind, value, count, np.zeros(len(value), np.int64))
+                    yield other(_TOTAL, np.zeros(1, np.int64), np.array([held]), np.array([len(n)], np.int64))
                     rows, words, tokens, held, start = [], [], [], 0, i + 1
 
     return run
 
 
 class Frequencies:
-    """Estimated document frequencies: tables of frequent words and shingles, sorted by hash."""
+    """Estimated document frequencies of shingles as powers of two, from slots of fixed number.
 
-    def __init__(self, words: tuple[np.ndarray, np.ndarray], tokens: tuple[np.ndarray, np.ndarray], total: int):
-        self.words, self.tokens, self.total = words, tokens, max(1, total)
+    A slot holds the share of the most frequent word, or the count of the most frequent shingle, that falls into it.
+    """
 
-    @staticmethod
-    def _look(table: tuple[np.ndarray, np.ndarray], keys: np.ndarray) -> np.ndarray:
-        if not len(table[0]):
-            return np.zeros(len(keys))
-        at = np.minimum(np.searchsorted(table[0], keys), len(table[0]) - 1)
-        return np.where(table[0][at] == keys, table[1][at], 0)
+    def __init__(self, words: tuple[np.ndarray, np.ndarray], tokens: tuple[np.ndarray, np.ndarray], total: int):
+        self.total = max(1, total)
+        self.words, self.tokens = np.zeros(_SLOTS, np.float32), np.zeros(4 * _SLOTS, np.float32)
+        for table, (key, count), scale in ((self.words, words, self.total), (self.tokens, tokens, 1)):
+            np.maximum.at(table, (key & (len(table) - 1)).astype(np.int64), (count / scale).astype(np.float32))
 
-    def of(self, words: np.ndarray, shingles: np.ndarray, width: int) -> np.ndarray:
-        """For every shingle in text order: its counted frequency, or else what its words' shares let expect, at least 1."""
+    def classes(self, words: np.ndarray, shingles: np.ndarray, width: int) -> np.ndarray:
+        """For every shingle in text order log2 of what was counted, or else of what its words' shares let expect."""
         width = min(width, len(words))
-        share = self._look(self.words, words) / self.total
-        expected = np.full(len(shingles), float(self.total))
+        share = self.words[words & (_SLOTS - 1)]
+        expected = np.full(len(shingles), self.total, np.float32)
         for k in range(width):
             expected = expected * share[k : len(words) - width + 1 + k]
-        return np.maximum(1, np.floor(np.maximum(expected, self._look(self.tokens, shingles))))
+        counted = self.tokens[(shingles & np.uint64(4 * _SLOTS - 1)).astype(np.int64)]
+        return np.log2(np.maximum(np.maximum(expected, counted), 1)).astype(np.uint64)
+
+    def ordered(self, words: np.ndarray, shingles: np.ndarray, width: int) -> np.ndarray:
+        """The set in global order, rare ones first: class in the top byte, 56 bits of the hash below."""
+        return np.unique(self.classes(words, shingles, width) << np.uint64(56) | shingles >> np.uint64(8))
 
 
 def _frequencies(scanned: DataFrame) -> Frequencies:
-    total, docs = scanned.where("kind = 3").agg(F.sum("n"), F.sum("f1")).first()
+    total, docs = scanned.where(F.col("kind") == _TOTAL).agg(F.sum("n"), F.sum("f1")).first()
     total, docs = total or 0, docs or 0
 
     def table(kind: int, least: float, most: int) -> tuple[np.ndarray, np.ndarray]:
         summed = scanned.where(F.col("kind") == kind).groupBy("id").agg(F.sum("n").alias("n")).where(F.col("n") >= least)
         found = summed.orderBy(F.desc("n"), "id").limit(most).toPandas()
-        key = found["id"].to_numpy(np.int64).view(np.uint64)
-        order = np.argsort(key)
-        return key[order], found["n"].to_numpy(float)[order]
+        return found["id"].to_numpy(np.int64), found["n"].to_numpy(float)
 
     return Frequencies(table(_WORD, max(2, WORD_SHARE * total), int(1 / WORD_SHARE)), table(_TOKEN, max(3, SHINGLE_SHARE * docs), FREQUENT_MOST), total)
 
@@ -166,9 +212,11 @@ def prefix_length(n: int, matches: int, threshold: tuple[int, int]) -> int:
     return min(n, n - -(-threshold[0] * n // threshold[1]) + matches)
 
 
-def choose_matches(frequency: np.ndarray, threshold: tuple[int, int], most: int) -> int:
-    """The number of shared tokens to ask for at least cost: entries to read, and expected candidates to verify."""
-    n = len(frequency)
+def choose_matches(frequency: np.ndarray, n: int, threshold: tuple[int, int], most: int) -> int:
+    """The number of shared tokens to ask for at least cost: entries to read, and expected candidates to verify.
+
+    ``frequency`` covers the longest prefix of a set of ``n``.
+    """
     upto = np.cumsum(frequency - 1)
     best, least = 1, None
     for m in range(1, most + 1):
@@ -203,19 +251,17 @@ def _prefixes(width: int, threshold: tuple[int, int], most: int, held):
                 words = shingler.words(text.as_py())
                 if not len(words):
                     continue
-                shingles = shingler.sequences(words)
-                tokens, first = np.unique(shingles, return_index=True)
-                mark = xxhash.xxh3_64_intdigest(tokens.tobytes())
+                tokens = frequencies.ordered(words, shingler.sequences(words), width)
+                mark = xxhash.xxh3_128_intdigest(tokens.tobytes())
                 if mark in seen:  # this task has had the same set: it is linked through its fingerprint
                     continue
                 seen.add(mark)
-                frequency = frequencies.of(words, shingles, width)[first]
-                order = np.lexsort((tokens, frequency))
                 n = len(tokens)
-                matches = choose_matches(frequency[order], threshold, most)
+                longest = prefix_length(n, most, threshold)
+                matches = choose_matches(np.exp2((tokens[:longest] >> np.uint64(56)).astype(float)), n, threshold, most)
                 length, base = prefix_length(n, matches, threshold), prefix_length(n, 1, threshold)
                 level = np.maximum(1, np.arange(length) - base + 2)
-                parts.append((tokens[order[:length]], doc, n, level, matches))
+                parts.append((tokens[:length], doc, n, level, matches))
                 rows += length
                 if rows > _ROWS:
                     yield flush()
@@ -226,27 +272,14 @@ def _prefixes(width: int, threshold: tuple[int, int], most: int, held):
     return run
 
 
-def _sets(width: int, bits: np.ndarray):
-    """Whole sets of the documents that the filter lets through; its size is fixed, its false hits are harmless."""
-    schema = pa.schema([("node", pa.int64()), ("tokens", pa.binary())])
+def _texts(bits: np.ndarray):
+    """Texts of the documents that the filter lets through; its size is fixed, its false hits are harmless."""
     held = np.frombuffer(bits, np.uint8)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler = Shingler(width)
         for batch in batches:
-            ids = np.array(batch.column(0).to_numpy(zero_copy_only=False), np.int64)
-            slot = _slot(ids)
-            chosen = np.flatnonzero((held[slot >> 3] >> (slot & 7)) & 1)
-            nodes, sets, size = [], [], 0
-            for i in chosen:
-                nodes.append(ids[i])
-                sets.append(shingler.set_of(batch.column(1)[int(i)].as_py()).tobytes())
-                size += len(sets[-1])
-                if size > 16_000_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(sets, pa.binary())], schema=schema)
-                    nodes, sets, size = [], [], 0
-            if nodes:
-                yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(sets, pa.binary())], schema=schema)
+            slot = _slot(np.array(batch.column(0).to_numpy(zero_copy_only=False), np.int64))
+            yield batch.filter(pa.array(((held[slot >> 3] >> (slot & 7)) & 1).astype(bool)))
 
     return run
 
@@ -266,21 +299,42 @@ def _mark_ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(marks[at].astype(np.int64))], schema=schema)
 
 
-def _verify(threshold: tuple[int, int]):
+def _possible(threshold: tuple[int, int]):
+    """Pairs whose sizes and parities don't rule out the threshold. Columns: x, y, sizes, parities."""
+    schema = pa.schema([("x", pa.int64()), ("y", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            nx, ny = batch.column(2).to_numpy(), batch.column(3).to_numpy()
+            # union >= (sum + difference) / 2 and common = (sum - difference) / 2
+            a, b = batch.column(4), batch.column(5)
+            good = np.zeros(batch.num_rows, bool)
+            for i in range(batch.num_rows):
+                both = int(nx[i]) + int(ny[i])
+                apart = max(abs(int(nx[i]) - int(ny[i])), least_difference(a[i].as_py(), b[i].as_py()))
+                good[i] = threshold[1] * (both - apart) >= threshold[0] * (both + apart)
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(good)), batch.column(1).filter(pa.array(good))], schema=schema)
+
+    return run
+
+
+def _verify(width: int, threshold: tuple[int, int]):
     schema = pa.schema([("u", pa.int64()), ("v", pa.int64()), ("common", pa.int64()), ("either", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingler = Shingler(width)
+        last, last_text, own = None, None, None
         for batch in batches:
             out = []
-            last, own = None, None
             x, y = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             for i in range(batch.num_rows):
-                if x[i] != last:
-                    last, own = x[i], np.frombuffer(batch.column(2)[i].as_py(), np.uint64)
-                other = np.frombuffer(batch.column(3)[i].as_py(), np.uint64)
+                text = batch.column(2)[i].as_py()
+                if x[i] != last or text != last_text:
+                    last, last_text, own = x[i], text, shingler.set_of(text)
+                other = shingler.set_of(batch.column(3)[i].as_py())
                 both = len(np.intersect1d(own, other, assume_unique=True))
                 union = len(own) + len(other) - both
-                if threshold[1] * both >= threshold[0] * union:
+                if both and threshold[1] * both >= threshold[0] * union:
                     out.append((x[i], y[i], both, union))
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out, strict=True)], schema=schema)
@@ -296,8 +350,8 @@ class JaccardJoin:
         self.named = self.docs.where("doc_id IS NOT NULL")
         self.width, self.threshold, self.most = width, threshold, most_matches
         self.spark = docs.sparkSession
-        self.scanned = stage(self.docs.mapInArrow(_scan(width), "kind int, id bigint, n bigint, f1 bigint, f2 bigint"), "shingle-scan")
-        self.sets = self.scanned.where("kind = 0").select(F.col("id").alias("doc_id"), "n", "f1", "f2")
+        self.scanned = stage(self.docs.mapInArrow(_scan(width), _SCAN_SQL), "shingle-scan")
+        self.sets = self.scanned.where("kind = 0").select(F.col("id").alias("doc_id"), "n", "f1", "f2", "parity", *_SIGNATURE)
 
     def class_edges(self) -> DataFrame:
         """Links of each document with the least id of its set."""
@@ -306,44 +360,78 @@ class JaccardJoin:
         return usable.join(least, ["f1", "f2"]).where("doc_id <> v").select(F.col("doc_id").alias("u"), "v")
 
     def lists(self) -> DataFrame:
-        """Prefix tokens that at least two documents have: token, node, n, level, matches, lead (the list's leader)."""
+        """Prefix tokens that at least two documents have: token, node, n, level, matches."""
         held = self.spark.sparkContext.broadcast(_frequencies(self.scanned))
         made = self.named.mapInArrow(_prefixes(self.width, self.threshold, self.most, held), "token bigint, node bigint, n int, level int, matches int")
-        turn = F.struct(F.xxhash64("node").alias("h"), F.col("node").alias("lead"), F.col("n").alias("lead_n"))
-        several = made.groupBy("token").agg(F.min(turn).alias("first"), F.max(turn).alias("last")).where("first.lead <> last.lead")
-        return made.join(several.select("token", F.col("first.lead").alias("lead"), F.col("first.lead_n").alias("lead_n")), "token")
+        made = stage(made, "prefixes")
+        several = made.groupBy("token").agg(F.min("node").alias("lead"), F.max("node").alias("last")).where("lead <> last").select("token")
+        lists = stage(made.join(several, "token"), "prefix-lists")
+        release(made)
+        return lists
 
     def near(self, a: str, b: str):
         """Set sizes that can be similar at all."""
         return (F.least(a, b).cast("bigint") * self.threshold[1]) >= (F.greatest(a, b).cast("bigint") * self.threshold[0])
 
+    def alike(self, a: str, b: str):
+        """Signatures that don't rule out the threshold: the sets differ in at least as many tokens."""
+        apart = sum(F.bit_count(F.col(f"{a}.{k}").bitwiseXOR(F.col(f"{b}.{k}"))) for k in _SIGNATURE)
+        p, q = self.threshold
+        return apart.cast("bigint") * (p + q) <= (F.col(f"{a}.n").cast("bigint") + F.col(f"{b}.n")) * (q - p)
+
     def verified(self, pairs: DataFrame) -> DataFrame:
-        """u, v, common, either of the distinct ``pairs`` (x, y) that are similar."""
+        """u, v, common, either of the distinct ``pairs`` (x, y) that are similar.
+
+        Parities of the sets, a few bytes each, rule out most pairs that aren't; texts are sent for the others only.
+        """
+        small = self.sets.where("n > 0 AND doc_id IS NOT NULL")
+        sized = pairs.join(small.select(F.col("doc_id").alias("x"), F.col("n").alias("nx"), F.col("parity").alias("px")), "x").join(small.select(F.col("doc_id").alias("y"), F.col("n").alias("ny"), F.col("parity").alias("py")), "y")
+        pairs = stage(sized.where(self.near("nx", "ny")).select("x", "y", "nx", "ny", "px", "py").mapInArrow(_possible(self.threshold), "x bigint, y bigint").distinct(), "possible-pairs")
         ids = pairs.select(F.col("x").alias("i")).union(pairs.select(F.col("y").alias("i")))
         marks = ids.mapInArrow(_mark_ids, "byte bigint, bits bigint").groupBy("byte").agg(F.bit_or("bits").alias("bits")).toPandas()
         bits = np.zeros(_FILTER_BITS // 8, np.uint8)
         bits[marks["byte"].to_numpy(int)] = marks["bits"].to_numpy(int)
-        sets = self.named.mapInArrow(_sets(self.width, bits.tobytes()), "node bigint, tokens binary")
-        first = pairs.join(sets.select(F.col("node").alias("y"), F.col("tokens").alias("right")), "y")
-        both = first.join(sets.select(F.col("node").alias("x"), F.col("tokens").alias("left")), "x").select("x", "y", "left", "right")
-        return both.mapInArrow(_verify(self.threshold), "u bigint, v bigint, common bigint, either bigint")
+        texts = self.named.mapInArrow(_texts(bits.tobytes()), "doc_id bigint, text string")
+        first = pairs.join(texts.select(F.col("doc_id").alias("y"), F.col("text").alias("right")), "y")
+        both = first.join(texts.select(F.col("doc_id").alias("x"), F.col("text").alias("left")), "x").select("x", "y", "left", "right")
+        return both.mapInArrow(_verify(self.width, self.threshold), "u bigint, v bigint, common bigint, either bigint")
+
+    def led(self, lists: DataFrame, part: DataFrame, turn: int) -> DataFrame:
+        """x, y: each document with one leader outside of its component, the one that leads most of its lists.
+
+        A list is led by the first of its documents in an order that changes with ``turn``.
+        """
+        of = lists.join(part, "node", "left").select("token", "node", F.coalesce("component", "node").alias("component"))
+        first = of.groupBy("token").agg(F.min(F.struct(F.xxhash64("node", F.lit(turn)).alias("h") if turn else F.lit(0).alias("h"), F.col("node").alias("lead"), F.col("component").alias("lead_component"))).alias("f"))
+        met = of.join(first, "token").where("component <> f.lead_component").groupBy("node", F.col("f.lead").alias("lead")).agg(F.count(F.lit(1)).alias("c"))
+        best = met.groupBy("node").agg(F.max_by("lead", F.struct("c", "lead")).alias("lead"))
+        return best.select(F.col("lead").alias("x"), F.col("node").alias("y"))
 
     def components(self) -> DataFrame:
         """node, component: links are all pairs at or above the threshold, though not all are listed."""
-        same = stage(self.class_edges(), "same-sets")
-        lists = stage(self.lists(), "prefix-lists")
-        leading = lists.where("node <> lead").where(self.near("n", "lead_n")).select(F.col("lead").alias("x"), F.col("node").alias("y")).distinct()
-        leading = stage(leading, "leader-pairs")
-        links = stage(self.verified(leading).select("u", "v").union(same), "links")
+        links = stage(self.class_edges(), "links")
         part = stage(connected_components(links), "components")
+        lists = self.lists()
+        for turn in range(LEADER_TURNS):
+            leading = stage(self.led(lists, part, turn), "leader-pairs")
+            found = stage(self.verified(leading).select("u", "v"), "links")
+            release(leading)
+            if found.isEmpty():
+                continue
+            before = part.select(F.col("node").alias("u"), F.col("component").alias("v"))
+            part = stage(connected_components(before.union(found)), "components")
         of = lists.join(part, "node", "left").withColumn("component", F.coalesce("component", "node"))
         ends = of.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("token")
-        of = stage(of.join(ends, "token").select("token", "node", "n", "level", "matches", "component"), "open-lists")
+        # one row for a document and token: rows that share an id may have sets of several sizes
+        signed = self.sets.where("n > 0 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("node"), *_SIGNATURE, F.col("n").alias("whole"))
+        of = of.join(ends, "token").select("token", "node", "n", "level", "matches", "component").join(signed, "node").where("n = whole").drop("whole")
+        of = stage(of, "open-lists")
+        release(lists)
         a, b = of.alias("a"), of.alias("b")
         need = F.least("a.matches", "b.matches")
-        shared = a.join(b, (F.col("a.token") == F.col("b.token")) & (F.col("a.node") < F.col("b.node")) & (F.col("a.component") != F.col("b.component")) & self.near("a.n", "b.n") & (F.col("a.level") <= need) & (F.col("b.level") <= need))
+        shared = a.join(b, (F.col("a.token") == F.col("b.token")) & (F.col("a.node") < F.col("b.node")) & (F.col("a.component") != F.col("b.component")) & self.near("a.n", "b.n") & self.alike("a", "b") & (F.col("a.level") <= need) & (F.col("b.level") <= need))
         counted = shared.groupBy(F.col("a.node").alias("x"), F.col("b.node").alias("y")).agg(F.count(F.lit(1)).alias("c"), F.min(need).alias("need")).where("c >= need").select("x", "y")
-        rest = stage(counted.join(leading, ["x", "y"], "left_anti").join(leading.select(F.col("x").alias("y"), F.col("y").alias("x")), ["x", "y"], "left_anti"), "open-pairs")
+        rest = stage(counted, "open-pairs")
         if rest.isEmpty():
             return part
         more = stage(self.verified(rest).select("u", "v"), "links")
