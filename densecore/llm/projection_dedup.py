@@ -2,16 +2,18 @@
 
 Vectors that are equal are one representative. In each pass a representative gets the concatenated signs
 of fresh random projections; representatives are ordered lexicographically by them, and each is compared
-with the next WINDOW ones in that order, by cosine in double precision. Close vectors differ in few
-signs, so they are near each other in some pass. Pairs verified in any pass are united.
+with at least the next WINDOW ones in that order, by cosine in double precision. Close vectors differ in few
+signs, so they are near each other in some pass. Pairs verified in any pass are united. The passes grow with
+the number of representatives, so that a pair at the threshold is met as often in a large table as in a small one.
 
-The window bounds the work on a dense group, where every pair is linked but few are compared. Those links
-are counted exactly without being listed: two vectors within half of the threshold's angle of a common
-leader are within the threshold of each other, by the triangle inequality of angles.
+The passes only unite; links are counted afterwards, exactly and without being listed, between all members of
+a component. Members are dealt into blocks and every two blocks of a component are compared, unless the
+triangle inequality of angles on their centres and radii settles all of their pairs at once.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -22,13 +24,18 @@ from pyspark.sql import functions as F
 from densecore.llm.tables import read
 from densecore.operators.components import connected_components
 from densecore.plans.ordering import part_offsets, sorted_stage
-from densecore.storage import stage
+from densecore.storage import release, stage
 
 THRESHOLD = 0.9
+#: The least number of passes.
 PASSES = 12
 WINDOW = 128
+#: Share of the pairs at the threshold that the passes are to meet, if the others lie evenly.
+RECALL = 0.99
 _BITS = 62
-_SLACK = 1e-9  # on angles that stand in for a comparison
+_SLACK = 1e-6  # on angles that stand in for a comparison; arc cosines of nearly parallel vectors are coarse
+_BLOCK, _LARGEST_BLOCK, _BLOCKS = 256, 8_192, 8  # a component has about _BLOCKS blocks, or as many as the sizes ask for
+_STRIP = 1_024  # rows of a block multiplied at once
 
 
 def _signs(passes: int, seed: int):
@@ -47,23 +54,36 @@ def _signs(passes: int, seed: int):
     return run
 
 
-def _compare(threshold: float, window: int):
+def passes_for(rows: int, threshold: float, window: int, least: int = PASSES) -> int:
+    """Passes after which a pair at ``threshold`` has been within ``window`` with probability RECALL.
+
+    A pass that brings it there lets it agree in about log2(rows / window) leading signs.
+    """
+    agree = 1 - math.acos(max(-1.0, min(1.0, threshold))) / math.pi
+    met = agree ** max(0.0, math.log2(max(1, rows) / window))
+    return least if met >= 1 else max(least, math.ceil(math.log(1 - RECALL) / math.log1p(-met)))
+
+
+def _compare(threshold: float):
     def run(keys: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("at", kind="stable")
-        vectors, at, node = np.stack(rows["vector"].to_numpy()), rows["at"].to_numpy(), rows["node"].to_numpy()
+        vectors, node = np.stack(rows["vector"].to_numpy()), rows["node"].to_numpy()
         home = int((~rows["guest"]).sum())
-        close = vectors[:home] @ vectors.T
-        i, j = np.nonzero(close >= threshold)
-        good = (at[j] > at[i]) & (at[j] - at[i] <= window)
-        i, j = i[good], j[good]
-        a, b = node[i], node[j]
-        return pd.DataFrame({"a": np.minimum(a, b), "b": np.maximum(a, b), "cosine": close[i, j]})
+        close = vectors[:home] @ vectors.T >= threshold
+        # the least place that links reach, instead of every pair
+        label, seen = np.arange(len(node)), None
+        while seen is None or (label != seen).any():
+            seen = label.copy()
+            label[:home] = np.minimum(label[:home], np.where(close, label, len(node)).min(axis=1, initial=len(node)))
+            label = np.minimum(label, np.where(close, label[:home, None], len(node)).min(axis=0, initial=len(node)))
+        moved = label != np.arange(len(node))
+        return pd.DataFrame({"u": node[moved], "v": node[label[moved]]})
 
     return run
 
 
-def found_pairs(nodes: DataFrame, threshold: float = THRESHOLD, passes: int = PASSES, window: int = WINDOW, seed: int = 3) -> DataFrame:
-    """Distinct verified pairs ``a < b`` with ``cosine`` of ``nodes`` (``node`` BIGINT, ``vector`` of unit length, any widths)."""
+def found_links(nodes: DataFrame, threshold: float = THRESHOLD, passes: int = PASSES, window: int = WINDOW, seed: int = 3) -> DataFrame:
+    """Distinct ``u, v`` that unite what verified pairs unite, of ``nodes`` (``node`` BIGINT, ``vector`` of unit length, any widths)."""
     keyed = nodes.mapInPandas(_signs(passes, seed), "pass int, width int, key bigint, node bigint, vector array<double>")
     placed = sorted_stage(keyed, [F.col("pass"), F.col("width"), F.col("key"), F.col("node")], "projection")
     numbered = placed.join(F.broadcast(part_offsets(placed).drop("_rows")), "_part").withColumn("at", F.col("_before") + F.col("_place"))
@@ -71,8 +91,83 @@ def found_pairs(nodes: DataFrame, threshold: float = THRESHOLD, passes: int = PA
     block = F.floor(F.col("at") / window).cast("bigint")
     seats = numbered.select("pass", "width", "node", "vector", "at", F.explode(F.array(F.struct(block.alias("block"), F.lit(False).alias("guest")), F.struct((block - 1).alias("block"), F.lit(True).alias("guest")))).alias("seat"))
     seats = seats.select("pass", "width", "node", "vector", "at", "seat.block", "seat.guest")
-    pairs = seats.groupBy("pass", "width", "block").applyInPandas(_compare(threshold, window), "a bigint, b bigint, cosine double")
-    return pairs.groupBy("a", "b").agg(F.max("cosine").alias("cosine"))
+    links = stage(seats.groupBy("pass", "width", "block").applyInPandas(_compare(threshold), "u bigint, v bigint").distinct(), "vector-links")
+    release(placed)
+    return links
+
+
+def _ball(keys: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+    """Centre of a block, its radius as an angle, and the number of ids in it."""
+    vectors = np.stack(rows["vector"].to_numpy())
+    centre = vectors.sum(axis=0)
+    size = np.sqrt(centre @ centre)
+    centre = centre / size if size > 0 else vectors[0]
+    radius = float(np.arccos(np.clip((vectors @ centre).min(), -1, 1)))
+    return pd.DataFrame({"component": [keys[0]], "block": [keys[1]], "centre": [centre], "radius": [radius], "total": [int(rows["n"].sum())]})
+
+
+def _count(threshold: float):
+    """Links of members with members: within the components of a bucket, or between two blocks of one component."""
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for _, own in rows.groupby("component", sort=False):
+            first, second = own[~own["guest"]], own[own["guest"]]
+            within = second.empty
+            if within:
+                second = first
+            left, right = np.stack(first["vector"].to_numpy()), np.stack(second["vector"].to_numpy())
+            n, m = first["n"].to_numpy(), second["n"].to_numpy()
+            ahead, back = np.zeros(len(n), np.int64), np.zeros(len(m), np.int64)
+            for k in range(0, len(n), _STRIP):
+                close = left[k : k + _STRIP] @ right.T >= threshold
+                if within:
+                    here = np.arange(k, k + len(close))
+                    close[here - k, here] = True
+                ahead[k : k + _STRIP] = np.where(close, m, 0).sum(axis=1)
+                if not within:
+                    back += np.where(close, n[k : k + _STRIP, None], 0).sum(axis=0)
+            out.append(pd.DataFrame({"node": first["node"], "links": ahead}))
+            if not within:
+                out.append(pd.DataFrame({"node": second["node"], "links": back}))
+        return pd.concat(out) if out else pd.DataFrame({"node": [], "links": []})
+
+    return run
+
+
+def counted_links(members: DataFrame, threshold: float = THRESHOLD, seed: int = 3) -> DataFrame:
+    """``node``, ``links``: the ids of all members of its component within the threshold, its own ids included.
+
+    ``members``: component, node, vector, n (ids of the node); a component has one width.
+    """
+    # by signs, so that blocks are narrow where a component has dense parts
+    keyed = members.join(members.select("node", "vector").mapInPandas(_signs(1, seed), "pass int, width int, key bigint, node bigint, vector array<double>").select("node", "key"), "node")
+    placed = sorted_stage(keyed, [F.col("component"), F.col("key"), F.col("node")], "vector-order")
+    at = F.col("_before") + F.col("_place")
+    numbered = placed.join(F.broadcast(part_offsets(placed).drop("_rows")), "_part").withColumn("at", at)
+    extent = numbered.groupBy("component").agg(F.min("at").alias("from"), F.count(F.lit(1)).alias("size"))
+    wide = F.least(F.lit(_LARGEST_BLOCK), F.greatest(F.lit(_BLOCK), F.ceil(F.col("size") / _BLOCKS))).cast("bigint")
+    extent = extent.select("component", "from", wide.alias("wide"), F.ceil(F.col("size") / wide).cast("bigint").alias("blocks"))
+    seated = stage(numbered.join(extent, "component").select("component", "node", "vector", "n", "from", "blocks", F.expr("(at - `from`) div wide").alias("block")), "vector-blocks")
+    fields, result = ["component", "node", "vector", "n"], "node bigint, links bigint"
+
+    small = seated.where("blocks = 1").select(*fields, F.lit(False).alias("guest"), F.expr(f"`from` div {_BLOCK}").alias("bucket"))
+    alone = small.groupBy("bucket").applyInPandas(_count(threshold), result)
+
+    large = seated.where("blocks > 1")
+    balls = stage(large.groupBy("component", "block").applyInPandas(_ball, "component bigint, block bigint, centre array<double>, radius double, total bigint"), "vector-balls")
+    dot = F.aggregate(F.zip_with("a.centre", "b.centre", lambda x, y: x * y), F.lit(0.0), lambda t, v: t + v)
+    apart = F.when(F.col("a.block") == F.col("b.block"), F.lit(0.0)).otherwise(F.acos(F.least(F.lit(1.0), F.greatest(F.lit(-1.0), dot))))
+    reach, limit = F.col("a.radius") + F.col("b.radius"), math.acos(max(-1.0, min(1.0, threshold)))
+    verdict = F.when(apart + reach <= limit - _SLACK, "all").when((apart - reach > limit + _SLACK) & (F.col("a.block") != F.col("b.block")), "none").otherwise("some")
+    pairs = balls.alias("a").join(balls.alias("b"), F.expr("a.component = b.component"))
+    pairs = stage(pairs.select(F.col("a.component").alias("component"), F.col("a.block").alias("block"), F.col("b.block").alias("other"), F.col("b.total").alias("total"), verdict.alias("verdict")).where("verdict <> 'none'"), "vector-verdicts")
+    whole = pairs.where("verdict = 'all'").groupBy("component", "block").agg(F.sum("total").alias("links"))
+    settled = large.join(whole, ["component", "block"]).select("node", "links")
+    seats = large.join(pairs.where("verdict = 'some'").select("component", "block", "other"), ["component", "block"])
+    seats = seats.select(*fields, (F.col("block") > F.col("other")).alias("guest"), F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"))
+    compared = seats.groupBy("component", "low", "high").applyInPandas(_count(threshold), result)
+    return alone.union(settled).union(compared).groupBy("node").agg(F.sum("links").alias("links"))
 
 
 def _unit_vectors(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -101,22 +196,12 @@ def near_dedup(vectors: DataFrame, id_column: str = "vec_id", column: str = "emb
     given = vectors.select(F.col(id_column).cast("bigint").alias("id"), F.col(column).alias("vector"))
     rows = stage(given.mapInPandas(_unit_vectors, "id bigint, vector array<double>"), "unit-vectors")
     classes = stage(rows.where("id IS NOT NULL AND vector IS NOT NULL").groupBy("vector").agg(F.min("id").alias("node"), F.count_distinct("id").alias("n")), "vector-classes")
-    pairs = stage(found_pairs(classes.select("node", "vector"), threshold, passes, window), "vector-pairs")
-    part = stage(connected_components(pairs.select(F.col("a").alias("u"), F.col("b").alias("v"))), "vector-components")
-    member = part.join(classes, "node")
-    leader = classes.select(F.col("node").alias("component"), F.col("vector").alias("lead"))
-    dot = F.aggregate(F.zip_with("vector", "lead", lambda x, y: x * y), F.lit(0.0), lambda s, v: s + v)
-    half = float(np.arccos(threshold)) / 2 - _SLACK
-    member = stage(member.join(leader, "component").withColumn("core", F.acos(F.least(F.lit(1.0), F.greatest(F.lit(-1.0), dot))) <= half).select("component", "node", "n", "core"), "vector-members")
-    core = member.where("core").groupBy("component").agg(F.sum("n").alias("core_n"))
-    # pairs inside a core are in its count; all others are taken from the list
-    ends = pairs.select(F.col("a").alias("node"), F.col("b").alias("other")).union(pairs.select(F.col("b").alias("node"), F.col("a").alias("other")))
-    sides = member.select("node", "core"), member.select(F.col("node").alias("other"), F.col("core").alias("other_core"), "n")
-    listed = ends.join(sides[0], "node").join(sides[1], "other").where(~(F.col("core") & F.col("other_core"))).groupBy("node").agg(F.sum("n").alias("listed"))
-    counted = member.join(core, "component", "left").join(listed, "node", "left")
-    # a core node counts its whole core, itself left out; any node counts its equals
-    links = F.when(F.col("core"), F.col("core_n") - 1).otherwise(F.col("n") - 1) + F.coalesce("listed", F.lit(0))
-    of_node = counted.select("node", "component", links.alias("links"))
+    passes = passes_for(classes.count(), threshold, window, passes)
+    links = found_links(classes.select("node", "vector"), threshold, passes, window)
+    part = stage(connected_components(links), "vector-components")
+    member = stage(part.join(classes, "node").select("component", "node", "vector", "n"), "vector-members")
+    # a node's own ids are in its count
+    of_node = stage(part.join(counted_links(member, threshold), "node").select("node", "component", (F.col("links") - 1).alias("links")), "vector-counts")
     node_of = rows.join(classes.select("vector", "node", "n"), "vector", "left").select("id", "node", "n")
     every = node_of.join(of_node, "node", "left")
     every = every.groupBy("id").agg(F.sum(F.coalesce("links", F.col("n") - 1, F.lit(0))).alias("n_links"), F.min(F.coalesce("component", "node", "id")).alias("component_id"), F.count(F.lit(1)).alias("_rows"))

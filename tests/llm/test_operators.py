@@ -116,6 +116,35 @@ def test_projection_odd_vectors(spark):
     assert projection_dedup.near_dedup(spark.createDataFrame([], "vec_id bigint, embedding array<float>")).isEmpty()
 
 
+def test_projection_dense_groups(spark):
+    """Thousands of distinct near copies around two centres, chained by one vector between them."""
+    rng = np.random.default_rng(5)
+
+    def around(centre, n, cosine):
+        off = rng.normal(size=(n, 64))
+        off -= np.outer(off @ centre, centre)
+        off /= np.linalg.norm(off, axis=1)[:, None]
+        return np.sqrt(cosine) * centre + np.sqrt(1 - cosine) * off
+
+    one = np.eye(64)[0]
+    two = np.cos(0.6) * np.eye(64)[0] + np.sin(0.6) * np.eye(64)[1]
+    between = (one + two) / np.linalg.norm(one + two)
+    vectors = np.concatenate([around(one, 3000, 0.935), around(two, 1500, 0.96), between[None], rng.normal(size=(500, 64))])
+    unit = vectors / np.linalg.norm(vectors, axis=1)[:, None]
+    want = (unit @ unit.T >= 0.9).sum(1) - 1
+    assert want[:3000].mean() > 2500
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vectors)], "vec_id bigint, embedding array<double>")
+    got = {r.vec_id: r for r in projection_dedup.near_dedup(table).collect()}
+    assert [got[i].n_links for i in range(len(vectors))] == want.tolist()
+    assert {got[i].component_id for i in range(4501)} == {0}
+
+
+def test_projection_passes_grow():
+    assert projection_dedup.passes_for(200, 0.9, 128) == projection_dedup.PASSES
+    grown = [projection_dedup.passes_for(10**k, 0.9, 128) for k in (5, 6, 7, 8)]
+    assert grown == sorted(set(grown)) and grown[0] > projection_dedup.PASSES
+
+
 # --- 3
 
 
