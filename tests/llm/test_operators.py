@@ -225,6 +225,16 @@ def test_wrapper_extraction(spark):
     assert got[50].text == "" and got[50].n_chars == 0 and got[51].text == "plain text only" and got[52].text == "cut off here"
 
 
+def test_wrapper_of_each_layout(spark):
+    """A long notice of one layout, common or rare on its host, is told from the article; so it is on a host of three pages."""
+    notice = {k: f"Layout {k} repeats this sentence on each of its pages, although it is longer than eighty characters and no part of them." for k in "abc"}
+    page = "<html><body><div class={0}><p>{1}</p><p>The article {2} starts with words {2} of its own.</p><p>And {2} ends with others, {2} times {2}, in a {2} second paragraph that is long enough {2}.</p></div></body></html>"
+    kinds = ["a"] * 290 + ["b"] * 300 + ["c"] * 10
+    rows = [(i, f"http://big.example/{i}", page.format(k, notice[k], f"w{i}")) for i, k in enumerate(kinds)] + [(1000 + i, f"http://small.example/{i}", page.format("a", notice["a"], f"v{i}")) for i in range(3)]
+    got = wrappers.extract(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()
+    assert len(got) == len(rows) and all(r.text.startswith("The article") and len(r.text.split("\n")) == 2 for r in got)
+
+
 def test_wrapper_is_a_union_free_expression():
     pages = [wrappers.Page(f"<body><h1>title {k}</h1>" + f"<p>text {k}</p>" * k + (f"<h2>end {k}</h2>" if k % 2 else "") + "</body>") for k in (1, 2, 3, 5)]
     model = wrappers.Model.infer(pages)
