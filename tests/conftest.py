@@ -42,10 +42,12 @@ def duck():
 
 def rows_of(frame):
     """Order-free rows with columns by name."""
+    import pandas as pd
+
     columns = sorted(frame.columns)
 
     def plain(x):
-        if x is None or x != x:
+        if x is None or x is pd.NA or x is pd.NaT or x != x:
             return "null"
         if hasattr(x, "isoformat"):
             return x.isoformat()
