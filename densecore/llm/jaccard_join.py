@@ -4,7 +4,7 @@ A document is the set of its distinct word shingles, hashed to 64 bits. Tokens h
 rare ones first. If two sets are similar enough, their prefixes of length |x| - ceil(t |x|) + m share at
 least m tokens, for any m. So each document chooses its own m: a longer prefix asks for more shared tokens
 before a pair is verified, which pays where the prefix has frequent tokens. A pair is judged by the lesser
-m of its two documents, from tokens that lie within both documents' prefixes for that m.
+m of its two documents.
 
 Frequencies decide only about order and cost, never about results: they are estimates from two tables of
 proven size (words with at least WORD_SHARE of all words; shingles with at least SHINGLE_SHARE of the
@@ -19,32 +19,41 @@ Verification is exact, on the whole sets.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from densecore.llm.tables import read
+from densecore.llm.tables import lean, read
 from densecore.operators.components import connected_components
+from densecore.operators.joins import join_groups
 from densecore.storage import release, stage
 
 SHINGLE = 3
 #: Similarity as a fraction: 100 * intersection >= 90 * union.
 THRESHOLD = (90, 100)
 MOST_MATCHES = 4
+SIGNATURE_BITS = 256
 WORD_SHARE = 2e-5  # at most 1 / WORD_SHARE words reach it
 SHINGLE_SHARE = 5e-4
 FREQUENT_MOST = 1 << 17  # tokens kept of the frequent ones, the most frequent first
 #: Cost of a set element in verification, against one entry of a token's list.
 VERIFY_COST = 0.05
+#: Other documents to be expected in the list of a token that no count calls frequent: passages recur.
+COMPANY = 0.2
+#: Share of the candidates that signatures leave where they can tell sets apart.
+LEFT_BY_SIGNATURES = 0.02
 #: Rounds in which each document meets one leader, before all remaining pairs are looked at.
 LEADER_TURNS = 2
 _ROWS = 60_000
-_WORDS_HELD = 300_000
+_WORDS_HELD = 200_000
+_SCAN_WORDS = 300_000
 _FILTER_BITS = 1 << 24
+_SETS_SEEN = 100_000
 
 
 class Shingler:
@@ -89,21 +98,24 @@ def _signed(a: np.ndarray) -> pa.Array:
     return pa.array(a.view(np.int64), pa.int64())
 
 
-def parities(tokens: np.ndarray) -> bytes:
-    """For each of about half as many slots as there are tokens whether an odd number of tokens falls into it.
+def parities(tokens: np.ndarray, threshold: tuple[int, int] = THRESHOLD) -> bytes:
+    """For each of some slots whether an odd number of tokens falls into it.
 
-    Two sets differ in at least as many tokens as their parities do in bits.
+    Two sets differ in at least as many tokens as their parities do in bits. There are 4 to 8 times as many slots as
+    similar sets of this size can differ in tokens, so that few differences hide each other.
     """
+    p, q = threshold
+    apart = 2 * len(tokens) * (q - p) / (p + q)
     bits = 64
-    while 2 * bits < len(tokens):
+    while bits < 4 * apart:
         bits *= 2
     odd = np.bincount((tokens & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
     return np.packbits(odd.astype(np.uint8)).tobytes()
 
 
 def signature(tokens: np.ndarray) -> np.ndarray:
-    """Parities in 256 slots as four integers: what a join's condition can compare."""
-    odd = np.bincount((tokens >> np.uint64(40) & np.uint64(255)).astype(np.int64), minlength=256) & 1
+    """Parities in SIGNATURE_BITS slots as four integers: what a join's condition can compare."""
+    odd = np.bincount((tokens >> np.uint64(40) & np.uint64(SIGNATURE_BITS - 1)).astype(np.int64), minlength=SIGNATURE_BITS) & 1
     return np.packbits(odd.astype(np.uint8)).view(np.int64)
 
 
@@ -132,7 +144,7 @@ def _frequent(values: np.ndarray, least: float, slots: int = _SLOTS) -> tuple[np
     return value[count >= least], count[count >= least]
 
 
-def _scan(width: int):
+def _scan(width: int, threshold: tuple[int, int]):
     """Kind 0: id, set size, the set's fingerprint and parities. Kinds 1 and 2: frequent words and shingles of a batch, with counts."""
 
     def other(kind: int, ids: np.ndarray, n: np.ndarray, f1: np.ndarray) -> pa.RecordBatch:
@@ -151,11 +163,11 @@ def _scan(width: int):
                 own = shingler.words(texts[i].as_py())
                 found = np.unique(shingler.sequences(own))
                 mark = xxhash.xxh3_128_intdigest(found.tobytes())
-                rows.append((len(found), mark & (2**64 - 1), mark >> 64, parities(found), signature(found)))
+                rows.append((len(found), mark & (2**64 - 1), mark >> 64, parities(found, threshold), signature(found)))
                 words.append(own)
                 tokens.append(found)
                 held += len(own)
-                if held > 2_000_000 or i == batch.num_rows - 1:
+                if held > _SCAN_WORDS or i == batch.num_rows - 1:
                     n = np.array([r[0] for r in rows], np.int64)
                     f1, f2 = np.array([r[1] for r in rows], np.uint64), np.array([r[2] for r in rows], np.uint64)
                     yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(n), np.int32)), ids.slice(start, len(n)), pa.array(n), _signed(f1), _signed(f2), pa.array([r[3] for r in rows], pa.binary()), *map(pa.array, np.stack([r[4] for r in rows], 1))], schema=_SCAN)
@@ -213,38 +225,43 @@ def prefix_length(n: int, matches: int, threshold: tuple[int, int]) -> int:
 
 
 def choose_matches(frequency: np.ndarray, n: int, threshold: tuple[int, int], most: int) -> int:
-    """The number of shared tokens to ask for at least cost: entries to read, and expected candidates to verify.
+    """The number of shared tokens to ask for at least cost: tokens to send, list entries to read, candidates to verify.
 
-    ``frequency`` covers the longest prefix of a set of ``n``.
+    ``frequency`` covers the longest prefix of a set of ``n``. Signatures rule out most candidates of sets whose
+    permitted difference is well below the half of the slots that unrelated sets differ in.
     """
-    upto = np.cumsum(frequency - 1)
+    p, q = threshold
+    apart = 2 * n * (q - p) / (p + q)
+    verify = n * VERIFY_COST * (1 if apart > 0.4 * SIGNATURE_BITS else LEFT_BY_SIGNATURES)
+    upto = np.cumsum(frequency - 1 + COMPANY)
     best, least = 1, None
     for m in range(1, most + 1):
-        if n - -(-threshold[0] * n // threshold[1]) + m > n:
+        if n - -(-p * n // q) + m > n:
             break
-        entries = upto[prefix_length(n, m, threshold) - 1]
-        cost = entries + entries / m * n * VERIFY_COST
+        length = prefix_length(n, m, threshold)
+        entries = upto[length - 1]
+        cost = length + entries + entries / m * verify
         if least is None or cost < least:
             best, least = m, cost
     return best
 
 
-_POSTING = pa.schema([("token", pa.int64()), ("node", pa.int64()), ("n", pa.int32()), ("level", pa.int32()), ("matches", pa.int32())])
+_POSTING = pa.schema([("token", pa.int64()), ("node", pa.int64()), ("n", pa.int32()), ("matches", pa.int32())])
+_POSTING_SQL = "token bigint, node bigint, n int, matches int"
 
 
 def _prefixes(width: int, threshold: tuple[int, int], most: int, held):
-    """Prefix tokens of every document that is the first of its set in this task, each with the least m it counts for."""
+    """Prefix tokens of every document that is the first of its set among the last _SETS_SEEN sets of this task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, frequencies, seen = Shingler(width), held.value, set()
-        parts: list[tuple[np.ndarray, int, int, np.ndarray, int]] = []
+        parts: list[tuple] = []
         rows = 0
 
         def flush() -> pa.RecordBatch:
             sizes = [len(p[0]) for p in parts]
-            token = np.concatenate([p[0] for p in parts])
             repeat = lambda k, t: pa.array(np.repeat(np.array([p[k] for p in parts], t), sizes))
-            return pa.RecordBatch.from_arrays([_signed(token), repeat(1, np.int64), repeat(2, np.int32), pa.array(np.concatenate([p[3] for p in parts]).astype(np.int32)), repeat(4, np.int32)], schema=_POSTING)
+            return pa.RecordBatch.from_arrays([_signed(np.concatenate([p[0] for p in parts])), repeat(1, np.int64), repeat(2, np.int32), repeat(3, np.int32)], schema=_POSTING)
 
         for batch in batches:
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
@@ -255,13 +272,14 @@ def _prefixes(width: int, threshold: tuple[int, int], most: int, held):
                 mark = xxhash.xxh3_128_intdigest(tokens.tobytes())
                 if mark in seen:  # this task has had the same set: it is linked through its fingerprint
                     continue
+                if len(seen) >= _SETS_SEEN:
+                    seen.clear()
                 seen.add(mark)
                 n = len(tokens)
                 longest = prefix_length(n, most, threshold)
                 matches = choose_matches(np.exp2((tokens[:longest] >> np.uint64(56)).astype(float)), n, threshold, most)
-                length, base = prefix_length(n, matches, threshold), prefix_length(n, 1, threshold)
-                level = np.maximum(1, np.arange(length) - base + 2)
-                parts.append((tokens[:length], doc, n, level, matches))
+                length = prefix_length(n, matches, threshold)
+                parts.append((tokens[:length], doc, n, matches))
                 rows += length
                 if rows > _ROWS:
                     yield flush()
@@ -350,20 +368,19 @@ class JaccardJoin:
         self.named = self.docs.where("doc_id IS NOT NULL")
         self.width, self.threshold, self.most = width, threshold, most_matches
         self.spark = docs.sparkSession
-        self.scanned = stage(self.docs.mapInArrow(_scan(width), _SCAN_SQL), "shingle-scan")
+        self.scanned = stage(self.docs.mapInArrow(lean(_scan(width, threshold)), _SCAN_SQL), "shingle-scan")
         self.sets = self.scanned.where("kind = 0").select(F.col("id").alias("doc_id"), "n", "f1", "f2", "parity", *_SIGNATURE)
 
     def class_edges(self) -> DataFrame:
         """Links of each document with the least id of its set."""
-        usable = self.sets.where("n > 0 AND doc_id IS NOT NULL")
-        least = usable.groupBy("f1", "f2").agg(F.min("doc_id").alias("v"), F.count(F.lit(1)).alias("c")).where("c > 1")
-        return usable.join(least, ["f1", "f2"]).where("doc_id <> v").select(F.col("doc_id").alias("u"), "v")
+        usable = self.sets.where("n > 0 AND doc_id IS NOT NULL").select("f1", "f2", "doc_id")
+        least = stage(usable.groupBy("f1", "f2").agg(F.min("doc_id").alias("v"), F.count(F.lit(1)).alias("c")).where("c > 1"), "shared-sets")
+        return join_groups(usable, least, ["f1", "f2"], "c").where("doc_id <> v").select(F.col("doc_id").alias("u"), "v")
 
     def lists(self) -> DataFrame:
-        """Prefix tokens that at least two documents have: token, node, n, level, matches."""
+        """Prefix tokens that at least two documents have: token, node, n, matches."""
         held = self.spark.sparkContext.broadcast(_frequencies(self.scanned))
-        made = self.named.mapInArrow(_prefixes(self.width, self.threshold, self.most, held), "token bigint, node bigint, n int, level int, matches int")
-        made = stage(made, "prefixes")
+        made = stage(self.named.mapInArrow(lean(_prefixes(self.width, self.threshold, self.most, held)), _POSTING_SQL), "prefixes")
         several = made.groupBy("token").agg(F.min("node").alias("lead"), F.max("node").alias("last")).where("lead <> last").select("token")
         lists = stage(made.join(several, "token"), "prefix-lists")
         release(made)
@@ -394,48 +411,68 @@ class JaccardJoin:
         texts = self.named.mapInArrow(_texts(bits.tobytes()), "doc_id bigint, text string")
         first = pairs.join(texts.select(F.col("doc_id").alias("y"), F.col("text").alias("right")), "y")
         both = first.join(texts.select(F.col("doc_id").alias("x"), F.col("text").alias("left")), "x").select("x", "y", "left", "right")
-        return both.mapInArrow(_verify(self.width, self.threshold), "u bigint, v bigint, common bigint, either bigint")
+        return both.mapInArrow(lean(_verify(self.width, self.threshold)), "u bigint, v bigint, common bigint, either bigint")
 
-    def led(self, lists: DataFrame, part: DataFrame, turn: int) -> DataFrame:
+    def led(self, of: DataFrame, turn: int) -> DataFrame:
         """x, y: each document with one leader outside of its component, the one that leads most of its lists.
 
-        A list is led by the first of its documents in an order that changes with ``turn``.
+        A list is cut by bands of set size, as wide as similar sets can differ; bands and the order in which the first
+        document of a band leads it change with ``turn``.
         """
-        of = lists.join(part, "node", "left").select("token", "node", F.coalesce("component", "node").alias("component"))
-        first = of.groupBy("token").agg(F.min(F.struct(F.xxhash64("node", F.lit(turn)).alias("h") if turn else F.lit(0).alias("h"), F.col("node").alias("lead"), F.col("component").alias("lead_component"))).alias("f"))
-        met = of.join(first, "token").where("component <> f.lead_component").groupBy("node", F.col("f.lead").alias("lead")).agg(F.count(F.lit(1)).alias("c"))
+        wide = math.log(self.threshold[1] / self.threshold[0])
+        of = of.select("token", "node", "component", F.floor(F.log(F.col("n").cast("double")) / wide + turn / 2).cast("int").alias("band"))
+        order = F.xxhash64("node", F.lit(turn)) if turn else F.lit(0).cast("bigint")
+        first = of.groupBy("token", "band").agg(F.min(F.struct(order.alias("h"), F.col("node").alias("lead"), F.col("component").alias("lead_component"))).alias("f"), F.count(F.lit(1)).alias("c")).where("c > 1").drop("c")
+        met = of.join(first, ["token", "band"]).where("component <> f.lead_component").groupBy("node", F.col("f.lead").alias("lead")).agg(F.count(F.lit(1)).alias("c"))
         best = met.groupBy("node").agg(F.max_by("lead", F.struct("c", "lead")).alias("lead"))
         return best.select(F.col("lead").alias("x"), F.col("node").alias("y"))
 
+    def open_lists(self, lists: DataFrame, part: DataFrame) -> DataFrame:
+        """Lists whose documents are in several components, with the documents' components."""
+        of = lists.drop("component").join(part, "node", "left").withColumn("component", F.coalesce("component", "node"))
+        ends = of.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("token")
+        return stage(of.join(ends, "token"), "open-lists")
+
+    def shared(self, of: DataFrame) -> DataFrame:
+        """x, y: documents of different components that share enough prefix tokens, and aren't ruled out by sizes and signatures.
+
+        Of a run of tokens that follow each other in both documents' open lists only the first one makes a row. It counts
+        as one match if the run ends there, and else as many as any document asks for, so no pair is lost.
+        """
+        # one row for a document and token: rows that share an id may have sets of several sizes
+        signed = self.sets.where("n > 0 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("node"), *_SIGNATURE, F.col("n").alias("whole"))
+        of = of.join(signed, "node").where("n = whole").drop("whole")
+        order = Window.partitionBy("node").orderBy("token")
+        of = stage(of.select("*", F.lag("token").over(order).alias("before"), F.lead("token").over(order).alias("after")), "signed-lists")
+        a, b = of.alias("a"), of.alias("b")
+        starts = ~F.coalesce(F.col("a.before") == F.col("b.before"), F.lit(False))
+        runs = a.join(b, (F.col("a.token") == F.col("b.token")) & (F.col("a.node") < F.col("b.node")) & (F.col("a.component") != F.col("b.component")) & starts & self.near("a.n", "b.n") & self.alike("a", "b"))
+        longer = F.col("a.after") == F.col("b.after")
+        counted = runs.groupBy(F.col("a.node").alias("x"), F.col("b.node").alias("y")).agg(F.sum(F.when(longer, self.most).otherwise(1)).alias("c"), F.min(F.least("a.matches", "b.matches")).alias("need"))
+        found = stage(counted.where("c >= need").select("x", "y"), "open-pairs")
+        release(of)
+        return found
+
     def components(self) -> DataFrame:
         """node, component: links are all pairs at or above the threshold, though not all are listed."""
         links = stage(self.class_edges(), "links")
         part = stage(connected_components(links), "components")
-        lists = self.lists()
+        of = self.lists()
         for turn in range(LEADER_TURNS):
-            leading = stage(self.led(lists, part, turn), "leader-pairs")
+            lists, of = of, self.open_lists(of, part)
+            leading = stage(self.led(of, turn), "leader-pairs")
             found = stage(self.verified(leading).select("u", "v"), "links")
-            release(leading)
-            if found.isEmpty():
-                continue
-            before = part.select(F.col("node").alias("u"), F.col("component").alias("v"))
-            part = stage(connected_components(before.union(found)), "components")
-        of = lists.join(part, "node", "left").withColumn("component", F.coalesce("component", "node"))
-        ends = of.groupBy("token").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("token")
-        # one row for a document and token: rows that share an id may have sets of several sizes
-        signed = self.sets.where("n > 0 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("node"), *_SIGNATURE, F.col("n").alias("whole"))
-        of = of.join(ends, "token").select("token", "node", "n", "level", "matches", "component").join(signed, "node").where("n = whole").drop("whole")
-        of = stage(of, "open-lists")
-        release(lists)
-        a, b = of.alias("a"), of.alias("b")
-        need = F.least("a.matches", "b.matches")
-        shared = a.join(b, (F.col("a.token") == F.col("b.token")) & (F.col("a.node") < F.col("b.node")) & (F.col("a.component") != F.col("b.component")) & self.near("a.n", "b.n") & self.alike("a", "b") & (F.col("a.level") <= need) & (F.col("b.level") <= need))
-        counted = shared.groupBy(F.col("a.node").alias("x"), F.col("b.node").alias("y")).agg(F.count(F.lit(1)).alias("c"), F.min(need).alias("need")).where("c >= need").select("x", "y")
-        rest = stage(counted, "open-pairs")
+            release(lists, leading)
+            if not found.isEmpty():
+                before = part.select(F.col("node").alias("u"), F.col("component").alias("v"))
+                part = stage(connected_components(before.union(found)), "components")
+        lists, of = of, self.open_lists(of, part)
+        rest = self.shared(of)
+        release(lists, of)
         if rest.isEmpty():
             return part
         more = stage(self.verified(rest).select("u", "v"), "links")
-        release(of, rest)
+        release(rest)
         if more.isEmpty():
             return part
         return connected_components(part.select(F.col("node").alias("u"), F.col("component").alias("v")).union(more))
