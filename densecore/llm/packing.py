@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from densecore.llm.tables import read
+from densecore.llm.tables import lean, read
 from densecore.storage import stage
 
 LENGTH = 1024
@@ -41,12 +41,13 @@ def _byte_alphabet() -> dict[str, int]:
 
 
 class Encoder:
-    """Ids of whole texts by a byte-level tokenizer file, word by word with a cache.
+    """Ids of whole texts by a byte-level tokenizer file, word by word with a cache; the same as the file's own library gives.
 
-    The pre-tokenizer starts a new piece at every blank that is followed by something else than white space, so a
+    Strings of the file's added tokens are their ids wherever they stand, and what lies between two of them is a text
+    of its own. The pre-tokenizer starts a new piece at every blank that is followed by something else than white space, so a
     text's ids are those of the stretches between such blanks, one after the other. Stretches that aren't cached are
     merged by the file's vocabulary in rank order (ids of a byte-level vocabulary are its merge ranks), by a faster
-    library than the one the file is written for; special tokens' strings in a text are ordinary text.
+    library than the one the file is written for.
     """
 
     def __init__(self, path: str):
@@ -57,7 +58,12 @@ class Encoder:
             spec = json.load(file)
         if spec["pre_tokenizer"]["type"] != "ByteLevel" or not spec["pre_tokenizer"]["use_regex"] or spec["normalizer"]:
             raise ValueError(f"{path}: a plain byte-level tokenizer is needed")
-        special = {t["content"] for t in spec["added_tokens"]}
+        if any(t[k] for t in spec["added_tokens"] for k in ("single_word", "lstrip", "rstrip", "normalized")):
+            raise ValueError(f"{path}: added tokens that take their surroundings in are not supported")
+        special = {t["content"]: array("I", [t["id"]]).tobytes() for t in spec["added_tokens"]}
+        self.added = special
+        # the longest of those that start at a place
+        self._added = re.compile("(" + "|".join(re.escape(t) for t in sorted(special, key=len, reverse=True)) + ")") if special else None
         byte = _byte_alphabet()
         ranks = {bytes(byte[c] for c in token): i for token, i in spec["model"]["vocab"].items() if token not in special}
         encoding = tiktoken.Encoding("pieces", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
@@ -90,6 +96,12 @@ class Encoder:
 
     def encode(self, text: str) -> bytes:
         """Little-endian unsigned 32-bit ids."""
+        if self._added is not None and self._added.search(text):
+            return b"".join(self.added[part] if k % 2 else self._plain(part) for k, part in enumerate(self._added.split(text)))
+        return self._plain(text)
+
+    def _plain(self, text: str) -> bytes:
+        """Ids of a text without added tokens."""
         head, *words = _START.split(text) if _RUN.search(text) else text.split(" ")
         start = self.first.get(head)
         if start is None:
@@ -161,17 +173,20 @@ def pack(docs: DataFrame, tokenizer: str, keep: list[str] | None = None, text: s
     """One row per piece: ``keep`` columns of ``docs``, start, length, doc_tokens, sequence_id, offset, ids (bytes of uint32).
 
     Null texts are empty and make one piece of the end id, or part of one. Every id lies in exactly one piece; all
-    sequences but the last are full. Rows of an empty table: none. ``keep`` defaults to doc_id and must not clash
-    with the names above. ``tokenizer`` is the path of a tokenizer file that every executor has.
+    sequences but the last are full. Rows of an empty table: none. ``keep`` defaults to doc_id; a kept column with one of
+    the names above is refused. ``tokenizer`` is the path of a tokenizer file that every executor has.
     """
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import BinaryType, LongType, StructType
 
     keep = keep or ["doc_id"]
+    clash = {*keep} & {"start", "length", "doc_tokens", "sequence_id", "offset", "ids"}
+    if clash:
+        raise ValueError(f"columns of pieces can't be kept: {sorted(clash)}")
     chosen = docs.select(*keep, F.col(text).cast("string").alias("_text"))
     fields = StructType(chosen.schema.fields[:-1])
     tokens = StructType([*fields.fields]).add("_part", LongType()).add("_begin", LongType()).add("_ids", BinaryType())
-    staged = stage(chosen.mapInArrow(_tokenise(tokenizer, keep, to_arrow_schema(tokens)), tokens), "tokens")
+    staged = stage(chosen.mapInArrow(lean(_tokenise(tokenizer, keep, to_arrow_schema(tokens))), tokens), "tokens")
     totals = staged.groupBy("_part").agg(F.sum(F.octet_length("_ids").cast("bigint") / 4).cast("bigint").alias("_total"))
     before = F.sum("_total").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1))
     offsets = F.broadcast(totals.select("_part", F.coalesce(before, F.lit(0)).alias("_before")))

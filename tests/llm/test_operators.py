@@ -251,8 +251,7 @@ def test_packing_round_trip(spark, odd, none):
 
     path = packing.tokenizer_path()
     plain = Tokenizer.from_file(path)
-    plain.encode_special_tokens = True
-    texts = [t for _, t, *_ in ODD]
+    texts = [t for _, t, *_ in ODD] + ["a <|endoftext|> b", "<|endoftext|><|endoftext|>", "x<|endoftext|>\n y <|endoftext", " <|endoftext|> "]
     docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)] + [(900 + k, f"a {k} <|endoftext|> \n b  c") for k in range(50)], "doc_id bigint, text string").repartition(3)
     pieces = packing.pack(docs, path, length=64).collect()
     ids = defaultdict(dict)
@@ -267,7 +266,16 @@ def test_packing_round_trip(spark, odd, none):
         assert joined == [*plain.encode(r.text or "", add_special_tokens=False).ids, 0]
     total = sum(p.length for p in pieces)
     assert places == {(k // 64, k % 64) for k in range(total)}
-    assert packing.packed_digest(none).isEmpty() and packing.packed_digest(odd).count() >= len(ODD)
+    assert packing.packed_digest(none).isEmpty()
+    lengths = Counter()
+    for p in packing.packed_digest(odd).collect():
+        lengths[p.doc_id] += p.length
+    want = Counter()
+    for i, t, *_ in ODD:
+        want[i] += len(plain.encode(t or "", add_special_tokens=False).ids) + 1
+    assert lengths == want
+    with pytest.raises(ValueError, match="offset"):
+        packing.pack(docs.selectExpr("doc_id AS offset", "text"), path, keep=["offset"])
 
 
 # --- 7
