@@ -1,5 +1,6 @@
 """Operators on small tables: against SQL, brute force, round trips and held-out labels."""
 
+import re
 import zlib
 from collections import Counter, defaultdict
 
@@ -158,8 +159,6 @@ def test_block_naming_with_weak_hash(spark, odd, none):
     rows = lambda df: sorted(map(tuple, df.select("doc_id", "keep_id", "group_size", "kept").collect()))
     assert rows(strong) == rows(weak)
     groups = defaultdict(list)
-    import re
-
     for i, t in enumerate(texts):
         groups[re.sub(r"[\x20\x09-\x0d]+", " ", t)].append(i)
     assert rows(strong) == sorted((i, g[0], len(g), i == g[0]) for g in groups.values() for i in g)
@@ -189,6 +188,8 @@ def test_toxicity_odd_rows(spark, odd, none):
     got = toxicity.predict(odd, model).collect()
     assert len(got) == len(ODD) and all(0 <= r.score <= 1 for r in got)
     assert toxicity.predict(none, model).isEmpty()
+    torn = labels.union(spark.createDataFrame([(4, 0), (5, 0), (5, 0)], "doc_id bigint, toxic int"))
+    assert {r.predicted for r in toxicity.predict(odd, toxicity.train(odd, torn)).collect()} == {0}  # 4 has both labels and teaches nothing
     one = toxicity.train(odd, labels.where("toxic = 0"))
     assert {r.predicted for r in toxicity.predict(odd, one).collect()} == {0}
 
@@ -281,17 +282,47 @@ def test_packing_round_trip(spark, odd, none):
 # --- 7
 
 
+def brute_spans(rows, least):
+    """Units by splitting, digests as texts, stretches by marking code points."""
+    found, first, copies = [], {}, Counter()
+    for i, text in rows:
+        own = {(m.start(), m.end()) for p in (line_dedup.LINE, line_dedup.SENTENCE) for m in re.finditer(p, text or "")}
+        found += [(i, a, b, " ".join(text[a:b].encode().lower().decode().split())) for a, b in own]
+    for i, a, b, t in sorted(found):
+        first.setdefault(t, (i, a, b))
+        copies[t] += 1
+    out = []
+    for i, text in rows:
+        end = None
+        for j, a, b, t in sorted(found, key=lambda u: (u[0], u[1], -u[2])):
+            if j == i and first[t] != (i, a, b):
+                if end is None or a > end:
+                    out.append([i, a, b])
+                end = b if end is None or a > end else max(end, b)
+                out[-1][2] = end
+    text_of = dict(rows)
+    return sorted((i, a, b, len(text_of[i][a:b].split())) for i, a, b in out if len(text_of[i][a:b].split()) >= least)
+
+
 def test_line_dedup_keeps_first(spark, odd, none):
-    shared = "This passage of several words stands in many places. "
-    rows = [(5, "Alone here with my own words today. " + shared), (2, "x " + shared.upper() + shared), (9, shared * 2), (4, None)]
+    shared = "This passage of several words stands in many places. It has a short one. Yes! And 3.5 more of them, with commas, which go on and on.\nIts second line is repeated as well, of course. "
+    common = "A line that stands in many documents.\n"
+    rows = [(5, "Alone here with my own words today. " + shared), (2, "x. " + shared.upper() + shared), (9, shared * 2), (4, None), (6, common + "One of its own."), (7, "Another of its own.\n" + common), (8, " \n.. \n" + shared + "\n\n end.of" + shared)]
     docs = spark.createDataFrame(rows, "doc_id bigint, text string")
     spans = line_dedup.repeated_spans(docs)
-    assert {(r.doc_id, r.keep_doc_id) for r in spans.collect()} == {(5, 2), (9, 2)}
+    got = sorted((r.doc_id, r.start, r.end, r.n_words) for r in spans.collect())
+    assert got == brute_spans(rows, line_dedup.LEAST_WORDS) and {g[0] for g in got} == {2, 5, 8, 9}
+    assert {r.keep_doc_id for r in spans.collect()} <= {2, 8}
+    every = line_dedup.repeated_spans(docs, 1).collect()
+    assert sorted((r.doc_id, r.start, r.end, r.n_words) for r in every) == brute_spans(rows, 1) and 7 in {r.doc_id for r in every}
     cut = {r.doc_id: r for r in line_dedup.remove_spans(docs, spans).collect()}
-    assert shared.strip() not in cut[9].text and cut[2].text == rows[1][1] and cut[4].text is None
+    assert shared.strip() not in cut[9].text and cut[4].text is None and cut[6].text == rows[4][1] and "Its second line" not in cut[5].text
     text, removed = rows[0][1], cut[5].removed
     assert text[: removed[0]["start"]] + text[removed[0]["end"] :] == cut[5].text
-    assert line_dedup.repeated_spans(odd).count() >= 0 and line_dedup.repeated_spans(none).isEmpty()
+    assert line_dedup.repeated_spans(none).isEmpty()
+    # of the equal long rows 7 and 8 the second goes; repeated rows of one id are one document
+    long = line_dedup.repeated_spans(odd).collect()
+    assert [(r.doc_id, r.keep_doc_id, r.start, r.n_words) for r in long] == [(8, 7, 0, 3000)]
 
 
 # --- 9
