@@ -122,12 +122,14 @@ def _fit(rows: pd.DataFrame) -> pd.DataFrame:
 def train(docs: DataFrame, labels: DataFrame, sample: tuple[int, int] = SAMPLE) -> tuple[np.ndarray, float]:
     """Logits by bucket and bias, fitted on labelled rows of ``docs`` (doc_id, text) by ``labels`` (doc_id, toxic).
 
-    Rows with a null label or text are left out. Labels of one class only give a model that always says it, no labels one
+    Rows with a null label or text are left out, and ids with both labels; of rows that share an id the least text is
+    taken. Labels of one class only give a model that always says it, no labels one
     that says 0. The sample is bounded in each class, so one task trains on it, and the driver gets one number a bucket.
     """
-    marked = labels.where("toxic IN (0, 1) AND doc_id IS NOT NULL").select("doc_id", "toxic").dropDuplicates(["doc_id"])
+    marked = labels.where("toxic IN (0, 1) AND doc_id IS NOT NULL").groupBy("doc_id").agg(F.min("toxic").alias("toxic"), F.max("toxic").alias("most")).where("toxic = most").drop("most")
     no, yes = (bounded_sample(marked.where(F.col("toxic") == k), "doc_id", sample[k]) for k in (0, 1))
     rows = docs.where("text IS NOT NULL").select("doc_id", "text").join(F.broadcast(no.union(yes)), "doc_id")
+    rows = rows.groupBy("doc_id", "toxic").agg(F.min("text").alias("text"))
     found = rows.groupBy(F.lit(0).alias("all")).applyInPandas(lambda key, own: _fit(own), "logits binary, bias double").first()
     if found is None:
         return np.zeros(BUCKETS, np.float32), -1.0
