@@ -8,8 +8,8 @@ last name exactly when they are equal: names stand for contents that were compar
 Texts cross the network once, as distinct blocks. Their occurrences find their names by a 64-bit hash of
 the block; where two different blocks share a hash, those (and only those) are matched by content.
 
-Only DataFrame functions are used. Minima and counts are combined before each shuffle and joined back, so
-a group with a third of all rows is never gathered in one task.
+Only DataFrame functions are used. Minima and counts are combined before each shuffle, and rows of very large
+groups are joined back by broadcast, so a group with a third of all rows is never gathered in one task.
 """
 
 from __future__ import annotations
@@ -20,6 +20,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from densecore.llm.tables import SPACE, read
+from densecore.operators.joins import join_groups
 from densecore.storage import stage
 
 BLOCK = 2048
@@ -110,11 +111,11 @@ def exact_dedup(docs: DataFrame, id_column: str = "doc_id", text: str = "text",
     """
     docs = docs.drop("keep_id", "group_size", "kept", "text_sha256")
     named = stage(identities(docs, text, block, key), "identities")
-    groups = named.groupBy("_blocks", "_name").agg(
+    groups = stage(named.groupBy("_blocks", "_name").agg(
         F.min(F.struct(F.col(id_column).isNull().alias("no_id"), F.col(id_column).alias("id"), F.col("_row").alias("row"))).alias("_first"),
         F.count(F.lit(1)).alias("group_size"),
-    )
-    joined = named.join(groups, ["_blocks", "_name"])
+    ), "groups")
+    joined = join_groups(named, groups, ["_blocks", "_name"], "group_size")
     return joined.select(*[c for c in docs.columns if c != text], F.col("_first.id").alias("keep_id"), "group_size", (F.col("_row") == F.col("_first.row")).alias("kept"), "text_sha256")
 
 
