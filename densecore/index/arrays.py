@@ -20,12 +20,19 @@ def fits(edges: DataFrame, limit: int = LIMIT) -> bool:
     return edges.limit(limit + 1).count() <= limit
 
 
+def check(table: DataFrame, limit: int = LIMIT) -> DataFrame:
+    """``table``, unless it has more than ``limit`` rows."""
+    if not fits(table, limit):
+        raise TooLarge(f"more than {limit} rows")
+    return table
+
+
 def coded(edges: DataFrame, limit: int = LIMIT, nodes: DataFrame | None = None) -> Arrays:
     """``edges`` (u, v) as arrays, after a check of their number; ``nodes`` (side, id) adds nodes without edges."""
     found = edges.select("u", "v").limit(limit + 1).toPandas()
     if len(found) > limit:
         raise TooLarge(f"more than {limit} edges")
-    extra = None if nodes is None else nodes.select("side", "id").limit(limit + 1).toPandas()
+    extra = None if nodes is None else check(nodes, 2 * limit).select("side", "id").toPandas()
     left = None if extra is None else extra.loc[extra["side"] == 0, "id"].to_numpy(np.int64)
     right = None if extra is None else extra.loc[extra["side"] == 1, "id"].to_numpy(np.int64)
     return Arrays.of(found["u"].to_numpy(np.int64), found["v"].to_numpy(np.int64), left, right)

@@ -7,14 +7,25 @@ from pyspark.sql import functions as F
 
 from densecore.graph import basic
 from densecore.index import arrays
-from densecore.index.compact import _spread
+from densecore.index.compact import _spread, as_rows
 from densecore.peel import frames, kernel
 from densecore.storage import stage
 
-#: Predicted rows up to which the index is built; it has one row for every node and parameter it reaches.
+#: Predicted rows up to which lanes are peeled as arrays; the index has one row for every node and parameter it reaches.
 MOST_ROWS = 50_000_000
 
 
+def lane_starts(edges: DataFrame) -> DataFrame:
+    """Lane state of all lanes from parameter 1 on, at the upper bound: a node is in those that its own or a neighbour's degree allows."""
+    bounds = basic.neighbour_bounds(edges)
+    left = F.col("side") == basic.LEFT
+
+    def lanes(direction: str, most) -> DataFrame:
+        return bounds.select(F.lit(direction).alias("dir"), F.explode(F.sequence(F.lit(1), most.cast("int"))).alias("fixed"), F.col("side").cast("tinyint").alias("side"), "id", F.lit(1).alias("start"), F.lit(frames.NEVER).alias("value"))
+
+    return lanes("A", F.when(left, F.col("max_nbr_deg")).otherwise(F.col("deg"))).union(lanes("B", F.when(left, F.col("deg")).otherwise(F.col("max_nbr_deg"))))
+
+
 class TwoWayIndex:
     """``lanes``: index rows of all lanes from parameter 1 on; ``points()``: the paired form."""
 
@@ -23,10 +34,11 @@ class TwoWayIndex:
 
     @classmethod
     def build(cls, edges: DataFrame, most_rows: int = MOST_ROWS, limit: int = arrays.LIMIT) -> TwoWayIndex:
-        """Refuses a graph whose predicted rows exceed ``most_rows`` rather than filling the disks."""
+        """Lanes are peeled as arrays while edges and predicted rows are within the limits; beyond them they are relaxed as one table."""
         bound = basic.neighbour_bounds(edges).agg(F.coalesce(F.sum(F.col("deg") + F.col("max_nbr_deg")), F.lit(0))).first()[0]
-        if bound > most_rows:
-            raise ValueError(f"about {bound} rows are predicted, more than {most_rows}: use the compact index")
+        if bound > most_rows or not arrays.fits(edges, limit):
+            around = stage(basic.adjacency(edges).repartition("side", "id"), "around")
+            return cls(stage(as_rows(frames.relaxed(lane_starts(edges), around)[0]), "two-way"), edges)
         graph = arrays.coded(edges, limit)
         spark = edges.sparkSession
         top = basic.param_bounds(edges).first()

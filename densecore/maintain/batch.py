@@ -1,10 +1,12 @@
 """Insertion and deletion of edge batches in the compact index.
 
-Layers obey one local equation with one solution, so maintenance is: bring the values of a superset of the
-changing nodes to an upper bound, then lower them until the equation holds. Deletion lowers values only, so
-the old index is the bound. Insertion first collects the candidates: a node joins when it would rise if no
-candidate ever left, and the test passes on to its neighbours. The diagonal goes first, as it gives the
-domains of the other lanes; these are independent of each other.
+Layers obey one local equation with one solution, in which a node's value depends on smaller values only. So
+array-coded lanes are maintained in the order of time. Insertion (``kernel.rise``) tests a node at the moment it
+used to leave, if something that left before it now stays; those that stay on are pending until their own time,
+which is drawn back as their neighbours are settled. Deletion has two phases: numbers fall along a frontier
+(``kernel.fall``), then layers sink to what the new numbers give (``kernel.sink``). Only changed rows are written.
+Graphs beyond the size of the array form are relaxed from an upper bound as tables of all lanes. The diagonal goes
+first, as it gives the domains of the other lanes; these are independent of each other.
 """
 
 from __future__ import annotations
@@ -28,11 +30,15 @@ _KEY = ["dir", "fixed", "side", "id"]
 
 @dataclass
 class Report:
-    """What a batch cost: nodes examined, rounds of the longest lane, and waves of the candidates' closure."""
+    """What a batch cost: nodes examined, rounds of the longest lane, rows changed, and the moments of insertion.
+
+    ``examined`` and ``changed`` are counted by array-coded lanes only.
+    """
 
     examined: int = 0
     rounds: int = 0
-    waves: list[tuple[str, int, int, int, int]] = field(default_factory=list)  # dir, fixed, wave, tested, joined
+    changed: int = 0
+    waves: list[tuple[str, int, int, int, int, int, int]] = field(default_factory=list)  # dir, fixed, wave, tested, raised, drawn back, waiting
 
 
 def net(delta: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -51,33 +57,54 @@ def _effective(edges: DataFrame, batch: DataFrame, insert: bool) -> DataFrame:
     return stage(wanted.join(edges, ["u", "v"], "left_anti" if insert else "left_semi"), "delta")
 
 
-def _settle(graph: arrays.Arrays, old: np.ndarray, domain: np.ndarray, ends: np.ndarray, direction: str, fixed: int, start: int, insert: bool):
-    """New values of a lane, and (examined, rounds, waves)."""
+def settle(graph: arrays.Arrays, old: np.ndarray, domain: np.ndarray, ends: np.ndarray, direction: str, fixed: int, start: int, insert: bool, numbers_only: bool = False):
+    """New values of a lane, and (examined, rounds, waves). With ``numbers_only`` a deletion ends after its first phase; layers are 0 then."""
     up = kernel.rising(graph, direction)
     if insert:
-        entrants = np.flatnonzero(domain & (old == 0))
-        chosen, tests, waves = kernel.closure(graph, old, ends, entrants, domain, up, fixed, start)
-        value = np.where(chosen, kernel.NEVER, np.where(domain, old, 0))
-        rounds, examined = kernel.relax(graph, value, np.flatnonzero(chosen), up, fixed, start)
-        return value, (examined + tests, rounds, waves)
-    value = np.where(domain, old, 0)
+        value, examined, waves = kernel.rise(graph, old, ends, domain, up, fixed, start)
+        return value, (examined, len(waves), waves)
     left, _ = graph.rows(np.flatnonzero((old > 0) & ~domain))
-    rounds, examined = kernel.relax(graph, value, np.concatenate([ends, left]), up, fixed, start)
-    return value, (examined, rounds, [])
+    frontier = np.concatenate([ends, left])
+    reach, rounds, examined = kernel.fall(graph, old, frontier, domain, up, fixed, start)
+    if numbers_only:
+        return reach << np.int64(32), (examined, rounds, [])
+    value, more, seen = kernel.sink(graph, old, reach, frontier, up, fixed, start)
+    return value, (examined + seen, rounds + more, [])
+
+
+def coded_ends(graph: arrays.Arrays, delta: DataFrame) -> np.ndarray:
+    """Numbers of the ends of a batch that passed the size check."""
+    at = delta.select("u", "v").toPandas()
+    if not len(at):
+        return np.zeros(0, np.int64)
+    return np.unique(np.concatenate([graph.find(np.zeros(len(at), int), at["u"].to_numpy(np.int64)), graph.find(np.ones(len(at), int), at["v"].to_numpy(np.int64))]))
+
+
+CHANGES = "dir string, fixed int, side tinyint, id bigint, old_reach int, old_layer int, reach int, layer int"
+
+
+def _changed(graph: arrays.Arrays, old: np.ndarray, new: np.ndarray, direction: str, fixed: int, numbers_only: bool = False) -> pd.DataFrame:
+    """Rows of a lane that differ; a reach of 0 stands for a node outside of the lane."""
+    at = np.flatnonzero(old >> 32 != new >> 32 if numbers_only else old != new)
+    side, ids = graph.side_id(at)
+    half = lambda v: ((v[at] >> 32).astype(np.int32), (v[at] & 0xFFFFFFFF).astype(np.int32))
+    (r0, l0), (r1, l1) = half(old), half(new)
+    return pd.DataFrame({"dir": direction, "fixed": np.int32(fixed), "side": side, "id": ids, "old_reach": r0, "old_layer": l0, "reach": r1, "layer": l1})
 
 
-def _grouped(index: CompactIndex, edges: DataFrame, delta: DataFrame, insert: bool, limit: int) -> tuple[DataFrame, Report]:
+def _grouped(index: CompactIndex, edges: DataFrame, delta: DataFrame, insert: bool, limit: int, numbers_only: bool = False) -> tuple[DataFrame, Report]:
+    """Changed rows by array-coded lanes, staged."""
     spark = edges.sparkSession
+    arrays.check(delta, limit)
     # nodes whose last edges leave must be known, so that their neighbours' lanes are looked at
     graph = arrays.coded(edges, limit, frames.all_nodes(delta))
-    ends_at = delta.limit(limit).toPandas()
-    ends = np.unique(np.concatenate([graph.find(np.zeros(len(ends_at), int), ends_at["u"].to_numpy(np.int64)), graph.find(np.ones(len(ends_at), int), ends_at["v"].to_numpy(np.int64))])) if len(ends_at) else np.zeros(0, np.int64)
+    ends = coded_ends(graph, delta)
     degree = np.diff(graph.start)
     report = Report()
     old = arrays.lane_values(graph, index.rows.where("dir = 'K'").select("side", "id", "reach", "layer").toPandas())
-    diagonal, (examined, rounds, waves) = _settle(graph, old, degree > 0, ends, "K", 0, 1, insert)
+    diagonal, (examined, rounds, waves) = settle(graph, old, degree > 0, ends, "K", 0, 1, insert, numbers_only)
     report.examined, report.rounds = examined, rounds
-    report.waves += [("K", 0, i, t, j) for i, (t, j) in enumerate(waves)]
+    report.waves += [("K", 0, i, *w) for i, w in enumerate(waves)]
     shared = spark.sparkContext.broadcast((graph, diagonal, ends))
     top = int((diagonal >> 32).max()) if graph.n else 0
     marks = spark.createDataFrame([(d, k) for k in range(2, top + 1) for d in "AB"] or [("A", 2)], "dir string, fixed int")
@@ -88,61 +115,91 @@ def _grouped(index: CompactIndex, edges: DataFrame, delta: DataFrame, insert: bo
         own, diag, at = shared.value
         direction, fixed = key
         before = arrays.lane_values(own, rows[rows["side"] >= 0])
-        value, (seen, rounds, waves) = _settle(own, before, (diag >> 32) >= fixed, at, direction, int(fixed), int(fixed), insert)
-        out = arrays.lane_rows(own, value, direction, fixed).assign(note=None)
-        note = pd.DataFrame({"dir": [direction], "fixed": [np.int32(fixed)], "side": pd.array([None], "Int8"), "id": pd.array([None], "Int64"), "reach": pd.array([seen], "Int32"), "layer": pd.array([rounds], "Int32"), "note": [json.dumps([[int(t), int(j)] for t, j in waves])]})
-        return pd.concat([out.astype({"side": "Int8", "id": "Int64", "reach": "Int32", "layer": "Int32"}), note])
-
-    lanes = index.rows.where("dir <> 'K'").union(blank).groupBy("dir", "fixed").applyInPandas(lane, arrays.ROWS + ", note string")
-    settled = stage(lanes, "lanes")
+        value, (seen, rounds, waves) = settle(own, before, (diag >> 32) >= fixed, at, direction, int(fixed), int(fixed), insert, numbers_only)
+        out = _changed(own, before, value, direction, fixed, numbers_only).assign(note=None)
+        blank = {c: pd.array([None], "Int32") for c in ("old_reach", "old_layer")}
+        note = pd.DataFrame({"dir": [direction], "fixed": [np.int32(fixed)], "side": pd.array([None], "Int8"), "id": pd.array([None], "Int64"), **blank, "reach": pd.array([seen], "Int32"), "layer": pd.array([rounds], "Int32"), "note": [json.dumps([list(map(int, w)) for w in waves])]})
+        kinds = {"side": "Int8", "id": "Int64"} | {c: "Int32" for c in ("old_reach", "old_layer", "reach", "layer")}
+        return pd.concat([out.astype(kinds), note])
+
+    lanes = index.rows.where("dir <> 'K'").union(blank).groupBy("dir", "fixed").applyInPandas(lane, CHANGES + ", note string")
+    settled = stage(lanes, "lane-changes")
     for row in settled.where("note IS NOT NULL").collect():  # one per lane
         report.examined += row["reach"]
         report.rounds = max(report.rounds, row["layer"])
-        report.waves += [(row["dir"], row["fixed"], i, t, j) for i, (t, j) in enumerate(json.loads(row["note"]))]
-    k_rows = spark.createDataFrame(arrays.lane_rows(graph, diagonal, "K", 0), arrays.ROWS) if (diagonal > 0).any() else spark.createDataFrame([], arrays.ROWS)
-    return stage(k_rows.union(settled.where("note IS NULL").drop("note")), "compact"), report
+        report.waves += [(row["dir"], row["fixed"], i, *w) for i, w in enumerate(json.loads(row["note"]))]
+    on_diagonal = _changed(graph, old, diagonal, "K", 0, numbers_only)
+    k_rows = spark.createDataFrame(on_diagonal, CHANGES) if len(on_diagonal) else spark.createDataFrame([], CHANGES)
+    changes = stage(k_rows.union(settled.where("note IS NULL").drop("note")), "changes")
+    report.changed = changes.count()
+    return changes, report
+
+
+#: Batches whose changed rows are kept beside the rows they change, before all are written as one table again.
+LOOSE_BATCHES = 4
+
+
+def _patched(index: CompactIndex, changes: DataFrame, edges: DataFrame) -> CompactIndex:
+    """The index with changed rows in place of the old ones; nothing else is written, but for every LOOSE_BATCHES-th time."""
+    kept = index.rows.join(changes.select(*_KEY), _KEY, "left_anti")
+    rows = kept.unionByName(changes.where("reach > 0").select(*_KEY, "reach", "layer"))
+    loose = getattr(index, "loose", 0) + 1
+    after = CompactIndex(rows if loose < LOOSE_BATCHES else stage(rows, "compact"), edges)
+    after.loose = loose % LOOSE_BATCHES
+    return after
 
 
 def _lanes_of(nodes: DataFrame, lanes: DataFrame) -> DataFrame:
     return lanes.join(nodes, ["side", "id"], "left_semi").select(*_KEY)
 
 
+def relax_lanes(old: DataFrame, domain: DataFrame, start, around: DataFrame, ends: DataFrame, insert: bool, report: Report) -> DataFrame:
+    """Values of lanes after a batch, from their ``old`` ones, for the lane keys in ``domain``: relaxed from an upper bound."""
+    have = old.select(*_KEY, "value")
+    now = stage(domain.join(have, _KEY, "left").select(*_KEY, start.cast("int").alias("start"), F.coalesce("value", F.lit(0)).alias("value")), "lanes")
+    if insert:
+        chosen, waves = frames.closed(now, around, _lanes_of(ends, now))
+        report.waves += [("*", 0, i, 0, 0, 0, 0) for i in range(waves)]
+        bound = now.join(chosen.withColumn("_c", F.lit(True)), _KEY, "left").select(*_KEY, "start", F.when(F.col("_c"), F.lit(frames.NEVER)).otherwise(F.col("value")).alias("value"))
+        done, rounds = frames.relaxed(bound, around, chosen)
+    else:
+        left = old.select(*_KEY).join(domain, _KEY, "left_anti")
+        done, rounds = frames.relaxed(now, around, _lanes_of(ends, now).union(frames.neighbours(left, around)).distinct())
+    report.rounds = max(report.rounds, rounds)
+    return done
+
+
 def _relax_frames(index: CompactIndex, edges: DataFrame, delta: DataFrame, insert: bool) -> tuple[DataFrame, Report]:
     around = stage(basic.adjacency(edges).repartition("side", "id"), "around")
     ends = frames.all_nodes(delta)
     report = Report()
     state = as_state(index.rows)
-
-    def one(old: DataFrame, domain: DataFrame, start) -> DataFrame:
-        """Values of lanes: ``old`` where there is one, for the lane keys in ``domain``."""
-        have = old.select(*_KEY, "value")
-        now = stage(domain.join(have, _KEY, "left").select(*_KEY, start.cast("int").alias("start"), F.coalesce("value", F.lit(0)).alias("value")), "lanes")
-        if insert:
-            chosen, waves = frames.closed(now, around, _lanes_of(ends, now))
-            report.waves += [("*", 0, i, 0, 0) for i in range(waves)]
-            bound = now.join(chosen.withColumn("_c", F.lit(True)), _KEY, "left").select(*_KEY, "start", F.when(F.col("_c"), F.lit(frames.NEVER)).otherwise(F.col("value")).alias("value"))
-            done, rounds = frames.relaxed(bound, around, chosen)
-        else:
-            left = old.select(*_KEY).join(domain, _KEY, "left_anti")
-            done, rounds = frames.relaxed(now, around, _lanes_of(ends, now).union(frames.neighbours(left, around)).distinct())
-        report.rounds = max(report.rounds, rounds)
-        return done
-
     nodes = around.select("side", "id").distinct().select(F.lit("K").alias("dir"), F.lit(0).alias("fixed"), "side", "id")
-    diagonal = as_rows(one(state.where("dir = 'K'"), nodes, F.lit(1)))
-    rest = as_rows(one(state.where("dir <> 'K'"), lane_domains(diagonal), F.col("fixed")))
+    diagonal = as_rows(relax_lanes(state.where("dir = 'K'"), nodes, F.lit(1), around, ends, insert, report))
+    rest = as_rows(relax_lanes(state.where("dir <> 'K'"), lane_domains(diagonal), F.col("fixed"), around, ends, insert, report))
     return stage(diagonal.union(rest), "compact"), report
 
 
-def _apply(index: CompactIndex, batch: DataFrame, insert: bool, strategy: str, limit: int) -> tuple[CompactIndex, Report]:
+def _strategy(strategy: str, edges: DataFrame, delta: DataFrame, limit: int) -> str:
+    if strategy != "auto":
+        return strategy
+    return "grouped" if arrays.fits(edges, limit) and arrays.fits(delta, limit) else "relax"
+
+
+def _changed_edges(index: CompactIndex, batch: DataFrame, insert: bool) -> tuple[DataFrame, DataFrame]:
     delta = _effective(index.edges, batch, insert)
+    old = index.edges.select("u", "v")
+    return delta, stage(old.union(delta) if insert else old.join(delta, ["u", "v"], "left_anti"), "edges")
+
+
+def _apply(index: CompactIndex, batch: DataFrame, insert: bool, strategy: str, limit: int) -> tuple[CompactIndex, Report]:
+    delta, edges = _changed_edges(index, batch, insert)
     if delta.isEmpty():
         return index, Report()
-    old = index.edges.select("u", "v")
-    edges = stage(old.union(delta) if insert else old.join(delta, ["u", "v"], "left_anti"), "edges")
-    if strategy == "auto":
-        strategy = "grouped" if arrays.fits(edges, limit) else "relax"
-    rows, report = _grouped(index, edges, delta, insert, limit) if strategy == "grouped" else _relax_frames(index, edges, delta, insert)
+    if _strategy(strategy, edges, delta, limit) == "grouped":
+        changes, report = _grouped(index, edges, delta, insert, limit)
+        return _patched(index, changes, edges), report
+    rows, report = _relax_frames(index, edges, delta, insert)
     return CompactIndex(rows, edges), report
 
 
@@ -166,7 +223,7 @@ def apply(index: CompactIndex, delta: DataFrame, policy: str = "maintain", rebui
         return CompactIndex.build(stage(edges, "edges"), strategy), Report()
     index, first = delete_batch(index, gone, strategy)
     index, second = insert_batch(index, come, strategy)
-    return index, Report(first.examined + second.examined, max(first.rounds, second.rounds), first.waves + second.waves)
+    return index, Report(first.examined + second.examined, max(first.rounds, second.rounds), first.changed + second.changed, first.waves + second.waves)
 
 
 def should_rebuild(edges: int, changes: int, share: float = 0.01) -> bool:
@@ -193,21 +250,31 @@ def bundle(indexes: dict[str, CompactIndex], deltas: dict[str, DataFrame]) -> di
 # --- the two phases of deletion, apart
 
 
-def drop_numbers(index: CompactIndex, batch: DataFrame) -> DataFrame:
-    """dir, fixed, side, id, old_reach, new_reach of rows whose number falls under a deletion: the first phase alone."""
-    after, _ = delete_batch(index, batch)
-    old, new = index.rows.select(*_KEY, F.col("reach").alias("old_reach")), after.rows.select(*_KEY, F.col("reach").alias("new_reach"))
-    return old.join(new, _KEY, "left").where("new_reach IS NULL OR new_reach < old_reach").select(*_KEY, "old_reach", F.coalesce("new_reach", F.lit(0)).alias("new_reach"))
+def drop_numbers(index: CompactIndex, batch: DataFrame, limit: int = arrays.LIMIT) -> DataFrame:
+    """dir, fixed, side, id, old_reach, new_reach of rows whose number falls under a deletion: the first phase alone.
 
+    A graph or batch beyond ``limit`` has no phases: its rows come from the whole relaxation.
+    """
+    delta, edges = _changed_edges(index, batch, False)
+    if _strategy("auto", edges, delta, limit) == "grouped":
+        return _grouped(index, edges, delta, False, limit, True)[0].select(*_KEY, "old_reach", F.col("reach").alias("new_reach"))
+    after = _relax_frames(index, edges, delta, False)[0].select(*_KEY, F.col("reach").alias("new_reach"))
+    old = index.rows.select(*_KEY, F.col("reach").alias("old_reach"))
+    return old.join(after, _KEY, "left").where("new_reach IS NULL OR new_reach < old_reach").select(*_KEY, "old_reach", F.coalesce("new_reach", F.lit(0)).alias("new_reach"))
 
-def lower_layers(index: CompactIndex, batch: DataFrame) -> DataFrame:
-    """dir, fixed, side, id, reach, old_layer, new_layer of rows that keep their number but leave earlier: the second phase alone."""
-    after, _ = delete_batch(index, batch)
-    old, new = index.rows.select(*_KEY, "reach", F.col("layer").alias("old_layer")), after.rows.select(*_KEY, "reach", F.col("layer").alias("new_layer"))
-    return old.join(new, [*_KEY, "reach"]).where("new_layer <> old_layer")
+
+def lower_layers(index: CompactIndex, batch: DataFrame, limit: int = arrays.LIMIT) -> DataFrame:
+    """dir, fixed, side, id, reach, old_layer, new_layer of rows that keep their number but leave earlier: what the second phase lowers."""
+    delta, edges = _changed_edges(index, batch, False)
+    if _strategy("auto", edges, delta, limit) == "grouped":
+        return _grouped(index, edges, delta, False, limit)[0].where("old_reach = reach").select(*_KEY, "reach", "old_layer", F.col("layer").alias("new_layer"))
+    after = _relax_frames(index, edges, delta, False)[0].select(*_KEY, "reach", F.col("layer").alias("new_layer"))
+    return index.rows.select(*_KEY, "reach", F.col("layer").alias("old_layer")).join(after, [*_KEY, "reach"]).where("new_layer <> old_layer")
 
 
 def trace(report: Report, spark) -> DataFrame:
-    """dir, fixed, wave, tested, joined, waiting of an insertion's candidate waves: what was tested and did not join waits."""
-    rows = [(d, k, w, t, j, t - j) for d, k, w, t, j in report.waves]
-    return spark.createDataFrame(rows, "dir string, fixed int, wave int, tested bigint, joined bigint, waiting bigint")
+    """dir, fixed, wave, tested, raised, drawn_back, waiting of the moments of an insertion.
+
+    ``waiting`` nodes are due for a test or raised and not settled yet; ``drawn_back`` ones got an earlier time.
+    """
+    return spark.createDataFrame(report.waves, "dir string, fixed int, wave int, tested bigint, raised bigint, drawn_back bigint, waiting bigint")

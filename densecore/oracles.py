@@ -73,6 +73,15 @@ q AS (SELECT count(*) > 0 AS fixed_point FROM t_end)
 SELECT side, id, (CASE WHEN j = last AND fixed_point THEN -1 WHEN low THEN j + 1 ELSE j + 2 END)::INT AS layer FROM n CROSS JOIN q"""
 
 
+def lane_layers(edges: str, direction: str, fixed: int, start: int, upto: int) -> str:
+    """side, id, reach, layer of a lane: for every stage the nodes that leave in it."""
+    stages = []
+    for k in range(start, upto + 1):
+        point = (k, k) if direction == "K" else (k, fixed) if direction == "A" else (fixed, k)
+        stages.append(f"SELECT side, id, {k}::INT AS reach, layer FROM ({layers(edges, point, direction)}) WHERE layer > 0")
+    return " UNION ALL ".join(stages)
+
+
 def without(edges: str, batch: str) -> str:
     return f"SELECT u, v FROM ({edges}) EXCEPT SELECT u, v FROM ({batch})"
 

@@ -160,26 +160,107 @@ def relax(graph: Arrays, value: np.ndarray, frontier: np.ndarray, up: np.ndarray
     return rounds, examined
 
 
-def closure(graph: Arrays, old: np.ndarray, seeds: np.ndarray, entrants: np.ndarray, domain: np.ndarray, up: np.ndarray, fixed: int, start: int) -> tuple[np.ndarray, int, list[tuple[int, int]]]:
-    """Nodes that could rise: a seed or a neighbour of a candidate joins when it would rise if all candidates never left.
+def rise(graph: Arrays, old: np.ndarray, seeds: np.ndarray, domain: np.ndarray, up: np.ndarray, fixed: int, start: int) -> tuple[np.ndarray, int, list[tuple[int, int, int, int]]]:
+    """New values after insertion, in the order of time, and the work done.
 
-    Returns the candidates' mask, the number of tests, and for each wave (tested, joined).
+    Time is the value itself: a node's value depends on smaller ones only. A node is tested at the moment it used to leave,
+    if it is an end of a new edge or a neighbour stayed on that used to leave before it. One that stays on is pending, and
+    counts as staying for ever until its own time, an upper bound that is drawn back whenever a neighbour is settled, has
+    come. Each change of a node looks at its neighbours once, so the work is bounded by the edges around the changed nodes.
+
+    Returns the values, the number of evaluations, and for each moment (tested, raised, drawn back, waiting).
     """
-    hope = np.where(domain, old, 0)
-    chosen = np.zeros(graph.n, bool)
-    chosen[entrants] = True
-    hope[entrants] = NEVER
-    near, _ = graph.rows(entrants)
-    tests = np.unique(np.concatenate([seeds, near]))
-    examined, waves = 0, []
+    value = np.where(domain, old, 0)
+    pending, due = domain & (old == 0), np.zeros(graph.n, bool)
+    ever, time = pending.copy(), value.copy()
+    risen = changed = np.flatnonzero(pending)
+    value[risen] = time[risen] = NEVER
+    seeds = seeds[domain[seeds] & (old[seeds] > 0)]
+    due[seeds] = True
+    active, examined, waves = np.unique(np.concatenate([risen, seeds])), 0, []
+    tested = len(risen)  # nodes new to the lane
     while True:
-        tests = tests[domain[tests] & ~chosen[tests]]
-        if not len(tests):
-            return chosen, examined, waves
-        examined += len(tests)
-        joins = tests[evaluate(graph, tests, hope, up, fixed, start) > old[tests]]
-        waves.append((len(tests), len(joins)))
-        chosen[joins] = True
-        hope[joins] = NEVER
-        near, _ = graph.rows(joins)
-        tests = np.unique(near)
+        near, owner = graph.rows(risen)
+        # neighbours that left later than the raised node used to
+        later = near[domain[near] & ~ever[near] & (value[near] > old[risen][owner])]
+        due[later] = True
+        near, _ = graph.rows(changed)
+        again = np.unique(np.concatenate([risen, near]))
+        again = again[pending[again]]
+        drawn = 0
+        if len(again):
+            new = evaluate(graph, again, value, up, fixed, start)
+            examined += len(again)
+            drawn = int((new < time[again]).sum())
+            time[again] = new
+        active = np.unique(np.concatenate([active, later, again]))
+        active = active[due[active] | pending[active]]
+        if tested or len(changed):
+            waves.append((tested, len(risen), drawn, len(active)))
+        if not len(active):
+            return value, examined, waves
+        now = time[active].min()
+        first = active[time[active] == now]
+        tests, settled = first[due[first]], first[pending[first]]
+        due[tests] = False
+        risen = tests[evaluate(graph, tests, value, up, fixed, start) > now] if len(tests) else tests
+        tested = len(tests)
+        examined += tested
+        pending[settled] = False
+        value[settled] = now
+        pending[risen] = ever[risen] = True
+        value[risen] = time[risen] = NEVER
+        changed = np.concatenate([risen, settled])
+
+
+def supported(graph: Arrays, nodes: np.ndarray, reach: np.ndarray, up: np.ndarray, fixed: int, start: int) -> np.ndarray:
+    """The reach that their neighbours' reaches give ``nodes``."""
+    nbr, owner = graph.rows(nodes)
+    r = reach[nbr]
+    inside = r > 0
+    r, owner = r[inside], owner[inside]
+    order = np.lexsort((-r, owner))
+    r, owner = r[order], owner[order]
+    count = np.bincount(owner, minlength=len(nodes))
+    first = np.cumsum(count) - count
+    out = np.zeros(len(nodes), np.int64)
+    ok = np.flatnonzero(~up[nodes] & (count >= fixed))
+    if len(ok):
+        out[ok] = r[first[ok] + fixed - 1]
+    h = np.zeros(len(nodes), np.int64)
+    np.maximum.at(h, owner, np.minimum(r, np.arange(len(r)) - first[owner] + 1))
+    rising_ = up[nodes]
+    out[rising_] = np.where(h[rising_] >= start, h[rising_], 0)
+    return out
+
+
+def fall(graph: Arrays, old: np.ndarray, frontier: np.ndarray, domain: np.ndarray, up: np.ndarray, fixed: int, start: int) -> tuple[np.ndarray, int, int]:
+    """First phase of a deletion: new reaches, lowered along a frontier from the old ones; rounds and nodes examined."""
+    reach = np.where(domain, old, 0) >> np.int64(32)
+    rounds = examined = 0
+    frontier = np.unique(frontier)
+    frontier = frontier[reach[frontier] > 0]
+    while len(frontier):
+        rounds += 1
+        examined += len(frontier)
+        new = np.minimum(reach[frontier], supported(graph, frontier, reach, up, fixed, start))
+        lower = new < reach[frontier]
+        reach[frontier[lower]] = new[lower]
+        near, _ = graph.rows(frontier[lower])
+        frontier = np.unique(near)
+        frontier = frontier[reach[frontier] > 0]
+    return reach, rounds, examined
+
+
+#: A layer that no node can have: the bound from which layers of nodes with a new reach are lowered.
+_LATE = np.int64(1 << 31)
+
+
+def sink(graph: Arrays, old: np.ndarray, reach: np.ndarray, frontier: np.ndarray, up: np.ndarray, fixed: int, start: int) -> tuple[np.ndarray, int, int]:
+    """Second phase of a deletion: values for known new reaches, as layers of nodes that keep their reach only fall; rounds and nodes examined."""
+    fell = reach < old >> np.int64(32)
+    value = np.where(reach == 0, 0, np.where(fell, reach << np.int64(32) | _LATE, old))
+    changed = np.flatnonzero(fell)
+    near, _ = graph.rows(changed)
+    rounds, examined = relax(graph, value, np.concatenate([frontier, changed, near]), up, fixed, start)
+    return value, rounds, examined

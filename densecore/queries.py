@@ -108,7 +108,7 @@ def _lane(s: SparkSession, d: str, direction: str, fixed: int, start: int) -> Da
 
 for _dir, _fixed, _top in (("A", 3, 9), ("B", 3, 26), ("K", 0, 7)):
     query(f"lane_{_dir}", oracles.raised(G1, _dir, _fixed, 2, _top))(lambda s, d, x=_dir, k=_fixed: _lane(s, d, x, k, 2).select("side", "id", "reach"))
-    query(f"lane_{_dir}_layers")(lambda s, d, x=_dir, k=_fixed: _lane(s, d, x, k, 2))
+    query(f"lane_{_dir}_layers", oracles.lane_layers(G1, _dir, _fixed, 2, _top))(lambda s, d, x=_dir, k=_fixed: _lane(s, d, x, k, 2))
 
 # --- indexes
 
@@ -120,15 +120,33 @@ query("bicore_numbers")(lambda s, d: CompactIndex.build(_g(s, d)).exact_numbers(
 query("bicore_arrays")(lambda s, d: CompactIndex.build(_g(s, d)).arrays())
 query("layer_subgraph", f"WITH l AS ({oracles.layers(G1, (3, 3), 'K')}) SELECT u, v FROM ({G1}) WHERE u IN (SELECT id FROM l WHERE side = 0 AND (layer < 0 OR layer >= 2)) AND v IN (SELECT id FROM l WHERE side = 1 AND (layer < 0 OR layer >= 2))")(lambda s, d: CompactIndex.build(_g(s, d)).layer_subgraph((3, 3), "K", 2))
 query("layer_degree", f"WITH e AS ({G1}), l AS ({oracles.layers(G1, (3, 3), 'K')}), h AS (SELECT side, id FROM l WHERE layer < 0 OR layer >= 2), c AS (SELECT 0::TINYINT AS side, u AS id, count(*) AS n FROM e WHERE v IN (SELECT id FROM h WHERE side = 1) GROUP BY u UNION ALL SELECT 1::TINYINT, v, count(*) FROM e WHERE u IN (SELECT id FROM h WHERE side = 0) GROUP BY v) SELECT l.side, l.id, coalesce(c.n, 0) AS degree FROM l LEFT JOIN c ON l.side = c.side AND l.id = c.id")(lambda s, d: CompactIndex.build(_g(s, d)).layer_degree((3, 3), "K", 2))
-_NO_NODE = "SELECT 0::TINYINT AS side, 0::BIGINT AS id WHERE false"
-query("hierarchy_violations", _NO_NODE)(lambda s, d: CompactIndex.build(_g(s, d)).hierarchy_violations(4, 3))
-query("tight_bound_violations", _NO_NODE)(lambda s, d: CompactIndex.build(_g(s, d, "G6")).tight_bound_violations().select("side", "id"))
-query("violators", _NO_NODE)(lambda s, d: CompactIndex.build(_g(s, d)).violators().select("side", "id"))
-query("certify", _NO_NODE)(lambda s, d: CompactIndex.build(_g(s, d)).certify().select("side", "id"))
+
+
+def _counted(examined: DataFrame, faults: DataFrame) -> DataFrame:
+    """One row: how many rows were examined, and how many of them are wrong."""
+    n = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    return n(examined, "examined").crossJoin(n(faults, "faults"))
+
+
+_ROWS = f"SELECT sum(2 * reach - 1)::BIGINT AS examined, 0::BIGINT AS faults FROM ({oracles.raised(G1, 'K', 0, 1, 7)})"
+
+
+def _of_index(check: Callable[[CompactIndex], DataFrame]) -> Query:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        index = CompactIndex.build(_g(s, d))
+        return _counted(index.rows, check(index))
+
+    return run
+
+
+query("hierarchy_violations", f"SELECT count(*) AS examined, 0::BIGINT AS faults FROM ({oracles.core_nodes(G1, 4, 3)})")(lambda s, d: (lambda index: _counted(index.core(4, 3), index.hierarchy_violations(4, 3)))(CompactIndex.build(_g(s, d))))
+query("tight_bound_violations", f"WITH e AS ({G6}) SELECT ((SELECT count(DISTINCT u) FROM e) + (SELECT count(DISTINCT v) FROM e))::BIGINT AS examined, 0::BIGINT AS faults")(lambda s, d: (lambda index: _counted(index.points().select("side", "id").distinct(), index.tight_bound_violations()))(CompactIndex.build(_g(s, d, "G6"))))
+query("violators", _ROWS)(_of_index(CompactIndex.violators))
+query("certify", _ROWS)(_of_index(CompactIndex.certify))
 query("index_size_formula", f"WITH t AS ({oracles.raised(G1, 'K', 0, 1, 7)}) SELECT count(*) AS n, max(reach)::INT AS k_max, sum(reach)::BIGINT AS k_sum, sum(2 * reach - 1)::BIGINT AS n_rows, (2 * sum(reach) - count(*))::BIGINT AS predicted_rows, (2 * max(reach) - 1)::BIGINT AS peels FROM t")(lambda s, d: CompactIndex.build(_g(s, d)).measures().select("n", "k_max", "k_sum", "n_rows", "predicted_rows", F.col("peels").cast("bigint").alias("peels")))
 query("two_way_index")(lambda s, d: TwoWayIndex.build(_g(s, d)).points())
 query("two_way_core", oracles.core_nodes(G1, 2, 9))(lambda s, d: TwoWayIndex.build(_g(s, d)).core(2, 9))
-query("index_agreement", _NO_NODE)(lambda s, d: two_way_index.agreement_faults(CompactIndex.build(_g(s, d)).rows, TwoWayIndex.build(_g(s, d))).select("side", "id"))
+query("index_agreement", f"SELECT sum(2 * reach - 2)::BIGINT AS examined, 0::BIGINT AS faults FROM ({oracles.raised(G1, 'K', 0, 1, 7)})")(lambda s, d: (lambda rows: _counted(rows.where("dir <> 'K'"), two_way_index.agreement_faults(rows, TwoWayIndex.build(_g(s, d)))))(CompactIndex.build(_g(s, d)).rows))
 query("peel_counts", f"WITH t AS ({oracles.raised(G1, 'K', 0, 1, 7)}) SELECT (max(deg) FILTER (WHERE side = 0) + max(deg) FILTER (WHERE side = 1))::BIGINT AS two_way, (SELECT 2 * max(reach) - 1 FROM t)::BIGINT AS compact FROM ({_SIDES})")(lambda s, d: two_way_index.peel_counts(_g(s, d), CompactIndex.build(_g(s, d)).k_max()))
 query("order_count", "SELECT a, b, (factorial((a + b)::INT) / (factorial(a::INT) * factorial(b::INT)))::BIGINT AS orders FROM range(1, 7) x(a) CROSS JOIN range(1, 7) y(b)")(lambda s, d: s.createDataFrame([(a, b, order_count(a, b)) for a in range(1, 7) for b in range(1, 7)], "a bigint, b bigint, orders bigint"))
 
@@ -161,16 +179,17 @@ def _delete_one(s: SparkSession, d: str) -> DataFrame:
 
 
 def _maintained_rows(s: SparkSession, d: str, insert: bool, strategy: str) -> DataFrame:
-    """Rows in which maintenance and rebuilding differ: none."""
+    """Rows of the maintained index, and rows in which it and a rebuilt one differ."""
     before, change = _split(s, d)
     less, full = CompactIndex.build(before), CompactIndex.build(_g(s, d))
     got = maintain.insert_batch(less, change, strategy)[0] if insert else maintain.delete_batch(full, change, strategy)[0]
     want = full if insert else less
-    return got.rows.exceptAll(want.rows).union(want.rows.exceptAll(got.rows)).select("side", "id")
+    have = got.rows.select(*want.rows.columns)
+    return _counted(have, have.exceptAll(want.rows).union(want.rows.exceptAll(have)))
 
 
-query("insert_batch_equals_rebuild", _NO_NODE)(lambda s, d: _maintained_rows(s, d, True, "auto"))
-query("delete_batch_equals_rebuild", _NO_NODE)(lambda s, d: _maintained_rows(s, d, False, "auto"))
+query("insert_batch_equals_rebuild", _ROWS)(lambda s, d: _maintained_rows(s, d, True, "auto"))
+query("delete_batch_equals_rebuild", f"SELECT sum(2 * reach - 1)::BIGINT AS examined, 0::BIGINT AS faults FROM ({oracles.raised(_LESS, 'K', 0, 1, 7)})")(lambda s, d: _maintained_rows(s, d, False, "auto"))
 _EXTRA = "SELECT u + 1000000 AS u, v FROM (" + D1 + ")"
 
 
@@ -198,12 +217,18 @@ def _two_way(s: SparkSession, d: str, insert: bool, n: int) -> DataFrame:
     before, change = _split(s, d, n)
     less, full = TwoWayIndex.build(before), TwoWayIndex.build(_g(s, d))
     got, want = (maintain_two_way.insert_batch(less, change), full) if insert else (maintain_two_way.delete_batch(full, change), less)
-    return got.points().exceptAll(want.points()).union(want.points().exceptAll(got.points())).select("side", "id")
+    # of every lane A, whose points with b = 1 are all nodes
+    nodes = got.lanes.where("dir = 'A' AND fixed = 1")
+    return _counted(nodes, got.points().exceptAll(want.points()).union(want.points().exceptAll(got.points())))
+
+
+def _nodes_of(edges: str) -> str:
+    return f"WITH e AS ({edges}) SELECT ((SELECT count(DISTINCT u) FROM e) + (SELECT count(DISTINCT v) FROM e))::BIGINT AS examined, 0::BIGINT AS faults"
 
 
-query("two_way_insert", _NO_NODE)(lambda s, d: _two_way(s, d, True, 1))
-query("two_way_delete", _NO_NODE)(lambda s, d: _two_way(s, d, False, 1))
-query("two_way_insert_batch", _NO_NODE)(lambda s, d: _two_way(s, d, True, CHANGES))
+query("two_way_insert", _nodes_of(G1))(lambda s, d: _two_way(s, d, True, 1))
+query("two_way_delete", _nodes_of(oracles.without(G1, _ONE)))(lambda s, d: _two_way(s, d, False, 1))
+query("two_way_insert_batch", _nodes_of(G1))(lambda s, d: _two_way(s, d, True, CHANGES))
 
 # --- number baseline
 

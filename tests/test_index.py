@@ -145,3 +145,37 @@ def test_complete_bipartite_and_star(spark):
     assert {(r.a, r.b) for r in whole.exact_numbers().collect()} == {(3, 4)}
     star = CompactIndex.build(frame(spark, [(0, v) for v in range(6)]))
     assert {(r.a, r.b) for r in star.exact_numbers().collect()} == {(6, 1)}
+
+
+def test_batches_beyond_the_array_form(spark, random_graph):
+    """Neither a large batch on a small rest nor a large graph is cut short."""
+    cut = len(random_graph) * 4 // 5
+    most, rest = frame(spark, random_graph[:cut]), frame(spark, random_graph[cut:])
+    limit = len(random_graph) // 3  # the rest fits, the batch doesn't
+    index, want = CompactIndex.build(frame(spark, random_graph)), CompactIndex.build(rest)
+    assert rows(maintain.delete_batch(index, most, limit=limit)[0].rows) == rows(want.rows)
+    assert rows(maintain.insert_batch(want, most, limit=limit)[0].rows) == rows(index.rows)
+    near = TwoWayIndex.build(index.edges)
+    assert rows(TwoWayIndex.build(index.edges, limit=limit).lanes) == rows(near.lanes)
+    assert rows(maintain_two_way.delete_batch(near, most, limit=limit).lanes) == rows(TwoWayIndex.build(rest).lanes)
+
+
+def test_phases_and_trace(spark, random_graph):
+    change = frame(spark, random_graph[:8])
+    full, less = CompactIndex.build(frame(spark, random_graph)), CompactIndex.build(frame(spark, random_graph[8:]))
+    key = ["dir", "fixed", "side", "id"]
+    keyed = lambda r: tuple(r[k] for k in key)
+    values = lambda df: {keyed(r): (r["reach"], r["layer"]) for r in df.collect()}
+    before, after = values(full.rows), values(less.rows)
+    numbers = {keyed(r): (r["old_reach"], r["new_reach"]) for r in maintain.drop_numbers(full, change).collect()}
+    assert numbers == {k: (v[0], after.get(k, (0, 0))[0]) for k, v in before.items() if after.get(k, (0, 0))[0] < v[0]}
+    lowered = {keyed(r): (r["reach"], r["old_layer"], r["new_layer"]) for r in maintain.lower_layers(full, change).collect()}
+    assert lowered == {k: (*v, after[k][1]) for k, v in before.items() if k in after and after[k][0] == v[0] and after[k][1] != v[1]}
+    index, report = maintain.insert_batch(less, change, "grouped")
+    assert values(index.rows) == before and report.changed == len([k for k in before if after.get(k) != before[k]])
+    steps = maintain.trace(report, spark).collect()
+    last = {(r["dir"], r["fixed"]): r["waiting"] for r in sorted(steps, key=lambda r: r["wave"])}
+    assert steps and set(last.values()) == {0} and all(r["raised"] <= r["tested"] for r in steps)
+    for _ in range(maintain.LOOSE_BATCHES - 2):  # loose changes are gathered again
+        index = maintain.insert_batch(maintain.delete_batch(index, change)[0], change)[0]
+    assert values(index.rows) == before

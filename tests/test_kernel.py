@@ -76,9 +76,9 @@ def test_lanes_match_definition_and_relaxation(seed):
 
 
 def settle(graph, old, domain, ends, direction, fixed, start, insert):
-    from densecore.maintain.batch import _settle
+    from densecore.maintain.batch import settle as settled
 
-    return _settle(graph, old, domain, ends, direction, fixed, start, insert)[0]
+    return settled(graph, old, domain, ends, direction, fixed, start, insert)[0]
 
 
 @pytest.mark.parametrize("seed", range(20))
@@ -131,3 +131,53 @@ def test_path_family_changes_many_layers_for_one_edge():
         after = kernel.peel(kernel.Arrays.of(u, v), "A", 2, 1)[0]
         touched.append(int((before != after).sum()))
     assert touched[0] < touched[1] < touched[2]
+
+
+def test_insertion_looks_at_changed_nodes_and_their_neighbours():
+    """On the path family and on blocks, evaluations are bounded by the edges around changed nodes and the new edges' ends."""
+    def counted(base, change, direction, fixed, start):
+        left = np.arange(1 + max(u for u, _ in base + change))
+        right = np.arange(1 + max(v for _, v in base + change))
+        less, full = (kernel.Arrays.of(*np.array(e).T, left, right) for e in (base, base + change))
+        domains = [np.diff(g.start) > 0 if direction == "K" else kernel.core_mask(g, *((start, fixed) if direction == "A" else (fixed, start))) for g in (less, full)]
+        old, new = (kernel.peel(g, direction, fixed, start, d)[0] for g, d in zip((less, full), domains, strict=True))
+        ends = np.unique(np.concatenate([full.find(np.full(len(change), s), np.array([e[s] for e in change])) for s in (0, 1)]))
+        value, examined, waves = kernel.rise(full, old, ends, domains[1], kernel.rising(full, direction), fixed, start)
+        assert (value == new).all()
+        changed = np.flatnonzero(old != new)
+        around = len(np.concatenate([changed, ends])) + len(full.rows(np.concatenate([changed, ends]))[0])
+        assert sum(w[1] for w in waves) == len(changed)
+        return examined, around, full.n
+
+    for n in (10, 100, 400):
+        path = [(1, 1)] + [e for i in range(2, n + 1) for e in ((i - 1, i), (i, i))]
+        for lane in (("K", 0, 1), ("A", 2, 1), ("B", 2, 1)):
+            examined, around, _ = counted(path, [(2, 1)], *lane)
+            assert examined <= 4 * around
+    rng = np.random.default_rng(7)
+    blocks = sorted({(int(40 * b + rng.integers(40)), int(30 * b + rng.integers(30))) for b in range(60) for _ in range(200)})
+    present = set(blocks)
+    change = [(40 * b, v) for b in (3, 17) for v in range(30 * b, 30 * b + 30) if (40 * b, v) not in present][:5]
+    for lane in (("K", 0, 1), ("A", 3, 3), ("B", 3, 3)):
+        examined, around, n = counted(blocks, change, *lane)
+        assert examined <= 4 * around and examined < n / 4
+
+
+def test_phases_of_a_deletion():
+    rng = random.Random(11)
+    for _ in range(40):
+        edges = list(set(random_edges(rng, 14)))
+        rng.shuffle(edges)
+        change, base = edges[:3], edges[3:]
+        if not base:
+            continue
+        ids = [np.arange(20), np.arange(20)]
+        less, full = (kernel.Arrays.of(*np.array(e).T, *ids) for e in (base, edges))
+        old, new = kernel.peel(full, "K", 0, 1)[0], kernel.peel(less, "K", 0, 1)[0]
+        ends = np.unique(np.concatenate([full.find(np.full(len(change), s), np.array([e[s] for e in change])) for s in (0, 1)]))
+        up, domain = kernel.rising(less, "K"), np.diff(less.start) > 0
+        left = full.rows(np.flatnonzero((old > 0) & ~domain))[0]
+        frontier = np.concatenate([ends, left])
+        reach, _, _ = kernel.fall(less, old, frontier, domain, up, 0, 1)
+        assert (reach == new >> 32).all()
+        assert (kernel.sink(less, old, reach, frontier, up, 0, 1)[0] == new).all()
