@@ -10,7 +10,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from densecore import oracles
 from densecore.functions import udfs
+from densecore.graph import basic
 from densecore.graph.tables import BIPARTITE_SQL, bipartite, table
 from densecore.operators.components import connected_components
 from densecore.operators.joins import as_of_join, range_join
@@ -126,14 +128,15 @@ _q("fn_array", "SELECT vec_id, len(embedding) AS width, len([x for x in embeddin
 _q("fn_map", "SELECT p_partkey, p_brand AS b, p_size AS z FROM part")(lambda s, d: _t(s, d, "part").withColumn("m", F.create_map(F.lit("b"), F.col("p_brand"), F.lit("z"), F.col("p_size").cast("string"))).select("p_partkey", F.element_at("m", "b").alias("b"), F.element_at("m", "z").cast("int").alias("z")))
 _q("fn_json", "SELECT event_id, json_extract_string(props, '$.k')::BIGINT AS k FROM events")(lambda s, d: _t(s, d, "events").select("event_id", F.from_json("props", "k bigint")["k"].alias("k")))
 _q("fn_null", "SELECT doc_id, coalesce(toxic, -1) AS toxic, nullif(lang, 'en') AS other FROM documents LEFT JOIN labels USING (doc_id)")(lambda s, d: _t(s, d, "documents").join(_t(s, d, "labels"), "doc_id", "left").select("doc_id", F.coalesce("toxic", F.lit(-1)).alias("toxic"), F.nullif("lang", F.lit("en")).alias("other")))
-_q("fn_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 4) AS cosine FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id AND a.vec_id < 20")(lambda s, d: _cosines(s, d))
+_q("fn_cosine", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 4) AS cosine FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id <> b.vec_id AND a.vec_id % 50 = 0")(lambda s, d: _cosines(s, d))
 
 
 def _cosines(s: SparkSession, d: str) -> DataFrame:
+    """A stated query set, the vectors whose id 50 divides, against all vectors of their label."""
     v = _t(s, d, "embeddings").select("vec_id", "label", F.transform("embedding", lambda x: x.cast("double")).alias("x"))
     dot = lambda p, q: F.aggregate(F.zip_with(p, q, lambda m, n: m * n), F.lit(0.0), lambda t, m: t + m)
-    a, b = v.where("vec_id < 20").alias("a"), v.alias("b")
-    pairs = a.join(b, F.expr("a.label = b.label AND a.vec_id < b.vec_id"))
+    a, b = v.where("vec_id % 50 = 0").alias("a"), v.alias("b")
+    pairs = a.join(b, F.expr("a.label = b.label AND a.vec_id <> b.vec_id"))
     return pairs.select(F.col("a.vec_id").alias("a"), F.col("b.vec_id").alias("b"), F.round(dot("a.x", "b.x") / F.sqrt(dot("a.x", "a.x") * dot("b.x", "b.x")), 4).alias("cosine"))
 
 
@@ -147,10 +150,20 @@ _q("kth_largest_native", _KTH)(lambda s, d: udfs.kth_largest_native(bipartite(s,
 # --- engine-specific surroundings
 
 
-@_q("core_components", f"WITH RECURSIVE e AS (SELECT DISTINCT u, v FROM ({G1}) WHERE u <= 400), n AS (SELECT u * 2 AS x, v * 2 + 1 AS y FROM e UNION ALL SELECT v * 2 + 1, u * 2 FROM e), r AS (SELECT DISTINCT x, x AS y FROM n UNION SELECT r.x, n.y FROM r JOIN n ON r.y = n.x) SELECT x AS node, min(y) AS component FROM r GROUP BY x")
+def _component_sql(edges: str, rounds: int) -> str:
+    """Least labels after ``rounds`` steps: components of graphs with no longer shortest path, like these random ones."""
+    parts = [f"e AS ({edges})", "n AS (SELECT u * 2 AS x, v * 2 + 1 AS y FROM e UNION ALL SELECT v * 2 + 1, u * 2 FROM e)", "l0 AS (SELECT DISTINCT x, x AS c FROM n)"]
+    for k in range(rounds):
+        parts.append(f"l{k + 1} AS MATERIALIZED (SELECT l.x, least(l.c, m.c) AS c FROM l{k} l JOIN (SELECT n.x, min(o.c) AS c FROM n JOIN l{k} o ON n.y = o.x GROUP BY n.x) m ON l.x = m.x)")
+    return f"WITH {', '.join(parts)} SELECT x AS node, c AS component FROM l{rounds}"
+
+
+@_q("core_components", _component_sql(oracles.core_edges(G1, 3, 3), 14))
 def _components(s: SparkSession, d: str) -> DataFrame:
-    """Components of a part of G1, sides told apart by parity."""
-    return connected_components(bipartite(s, d, "G1").where("u <= 400").select((F.col("u") * 2).alias("u"), (F.col("v") * 2 + 1).alias("v")))
+    """Components of the (3, 3)-core of G1, sides told apart by parity."""
+    edges = bipartite(s, d, "G1")
+    core = basic.induced(edges, frames.bicore(edges, 3, 3))
+    return connected_components(core.select((F.col("u") * 2).alias("u"), (F.col("v") * 2 + 1).alias("v")))
 
 
 @_q("core_hierarchy")
@@ -167,7 +180,7 @@ def _hierarchy(s: SparkSession, d: str) -> DataFrame:
     return out.where("n > 0")
 
 
-@_q("sql_membership", None)
+@_q("sql_membership", oracles.core_nodes(G1, 3, 5))
 def _sql(s: SparkSession, d: str) -> DataFrame:
     from densecore.index.compact import CompactIndex
     from densecore.sql import surface
@@ -177,7 +190,7 @@ def _sql(s: SparkSession, d: str) -> DataFrame:
     return surface.membership(s, 3, 5)
 
 
-@_q("udtf_layers", None)
+@_q("udtf_layers", oracles.layers(G1, (2, 2), "K"))
 def _udtf(s: SparkSession, d: str) -> DataFrame:
     from densecore.sql import surface
 
