@@ -47,7 +47,7 @@ VERIFY_COST = 0.05
 COMPANY = 0.2
 #: Share of the candidates that signatures leave where they can tell sets apart.
 LEFT_BY_SIGNATURES = 0.02
-#: Rounds in which each document meets one leader, before all remaining pairs are looked at.
+#: Rounds, one at least, in which each document meets one leader, before all remaining pairs are looked at.
 LEADER_TURNS = 2
 _ROWS = 60_000
 _WORDS_HELD = 200_000
@@ -456,15 +456,17 @@ class JaccardJoin:
     def components(self) -> DataFrame:
         """node, component: links are all pairs at or above the threshold, though not all are listed."""
         links = stage(self.class_edges(), "links")
-        part = stage(connected_components(links), "components")
+        # links with the least id of a set are stars, unless rows that share an id join them; the first contraction settles that
+        stars = links.select(F.col("u").alias("node"), F.col("v").alias("component")).union(links.select(F.col("v").alias("node"), F.col("v").alias("component")))
+        part = stage(stars.groupBy("node").agg(F.min("component").alias("component")), "components")
         of = self.lists()
         for turn in range(LEADER_TURNS):
             lists, of = of, self.open_lists(of, part)
             leading = stage(self.led(of, turn), "leader-pairs")
             found = stage(self.verified(leading).select("u", "v"), "links")
             release(lists, leading)
-            if not found.isEmpty():
-                before = part.select(F.col("node").alias("u"), F.col("component").alias("v"))
+            if not turn or not found.isEmpty():
+                before = links if not turn else part.select(F.col("node").alias("u"), F.col("component").alias("v"))
                 part = stage(connected_components(before.union(found)), "components")
         lists, of = of, self.open_lists(of, part)
         rest = self.shared(of)
