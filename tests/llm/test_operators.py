@@ -236,6 +236,58 @@ def test_wrapper_of_each_layout(spark):
     assert len(got) == len(rows) and all(r.text.startswith("The article") and len(r.text.split("\n")) == 2 for r in got)
 
 
+PLAIN = "<html><body><div><p>{menu}</p><p>Home</p></div><div><h2>{title}</h2><p>{notice}</p>{paragraphs}</div><div><table><tr><td>{foot}</td></tr></table></div></body></html>"
+NOTICE = "This site repeats the same paragraph of about one hundred and twenty characters on each of its pages, between other texts."
+
+
+def plain_pages(words, n=12):
+    """Pages without telling tags or names, and their articles."""
+    for k in range(n):
+        body = [" ".join(f"w{k}x{j}y{i}" for i in range(words)) for j in range(1 + k % 4)]
+        page = PLAIN.format(menu=f"m{k}", title=f"title {k}", notice=NOTICE, paragraphs="".join(f"<p>{b}</p>" for b in body), foot=f"f{k}")
+        yield page, "\n".join([f"title {k}", *body])
+
+
+@pytest.mark.parametrize("words", [20, 100])
+def test_wrapper_decides_what_is_text(words):
+    pages = list(plain_pages(words))
+    model = wrappers.Model.infer([wrappers.Page(p) for p, _ in pages])
+    assert all(model.matches(wrappers.Page(p)) and model.text(wrappers.Page(p)) == t for p, t in pages)
+    assert model.fixed == {NOTICE, "Home"}
+    # a page that was not sampled
+    page, text = list(plain_pages(words, 30))[-1]
+    assert model.text(wrappers.Page(page)) == text
+    # without the wrapper the template's texts, or the menu, stay on every page
+    without = wrappers.Model(None, {}, [])
+    assert all(without.text(wrappers.Page(p)) != t for p, t in pages)
+
+
+def test_wrapper_tells_equal_elements_by_their_places(spark):
+    rows = [(i, f"http://plain.example/{i}", p) for i, (p, _) in enumerate(plain_pages(40, 40))]
+    got = {r.page_id: r.text for r in wrappers.extract(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert got == {i: t for i, (_, t) in enumerate(plain_pages(40, 40))}
+
+
+def test_alignment_resolves_mismatches():
+    assert wrappers.aligned(["<p>", "=a", "</p>"], ["<p>", "=b", "</p>"]) == ["<p>", "#", "</p>"]
+    assert wrappers.aligned(["<p>", "=a", "</p>"], ["<p>", "=a", "</p>"]) == ["<p>", "=a", "</p>"]
+    assert wrappers.aligned(["<h1>", "#", "</h1>", "<hr/>"], ["<hr/>"]) == [("?", ("<h1>", "#", "</h1>")), "<hr/>"]
+    assert wrappers.aligned([("?", ("<h1>", "#", "</h1>")), "<hr/>"], ["<h1>", "#", "</h1>", "<hr/>"]) == [("?", ("<h1>", "#", "</h1>")), "<hr/>"]
+    assert wrappers._folded(["<p>", "#", "</p>"] * 3) == [("+", ("<p>", "#", "</p>"))]
+    once = wrappers.Model(wrappers.expression([("?", ("<p>", "#", "</p>")), "<hr/>"], codes := {}) + "()", codes, [])
+    assert once.matches(wrappers.Page("<p>a</p><hr>")) and once.matches(wrappers.Page("<hr>")) and not once.matches(wrappers.Page("<p>a</p><p>b</p><hr>"))
+
+
+def test_wrapper_keeps_long_and_odd_pages(spark):
+    from pyspark.sql import functions as F
+
+    long = "<body>" + "".join(f"<{t}>word{k}</{t}>" for k in range(3000) for t in ("p", "h3", "h4")[: 1 + k % 3]) + "</body>"
+    frame = spark.createDataFrame([(1, "http://a.example/1", long)] * 3 + [(None, None, None), (2, "", "")], "page_id bigint, url string, html string")
+    got = wrappers.extract(frame.withColumn("host", F.lit("x")).withColumn("layout", F.lit(1)).withColumn("model", F.lit("y")).withColumn("text", F.lit("z"))).collect()
+    assert sorted(r.text.count("\n") for r in got) == [0, 0, 5999, 5999, 5999] and [r.text for r in got if r.page_id != 1] == ["", ""]
+    assert wrappers.extract(frame.limit(0)).isEmpty()
+
+
 def test_wrapper_is_a_union_free_expression():
     pages = [wrappers.Page(f"<body><h1>title {k}</h1>" + f"<p>text {k}</p>" * k + (f"<h2>end {k}</h2>" if k % 2 else "") + "</body>") for k in (1, 2, 3, 5)]
     model = wrappers.Model.infer(pages)
