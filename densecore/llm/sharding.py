@@ -92,9 +92,49 @@ def digest(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", (F.octet_length(text).cast("bigint") + 1).alias("size"), F.crc32(F.encode(text, "utf-8")).alias("text_crc32"))
 
 
+def _pass_sql(rows: str, seed: int) -> str:
+    """One pass of the permutation over ``rows``, which has p, a, b and columns to keep (number, total, walks)."""
+    sql = f"SELECT number, total, walks, a, b, p // b AS l, p % b AS r FROM ({rows})"
+    for x, y, z in round_keys(seed):
+        for end, other, base in (("l", "r", "a"), ("r", "l", "b")):
+            sql = f"SELECT *, ({other} % {PRIME} * {x} + {y}) % {PRIME} AS v FROM ({sql})"
+            sql = f"SELECT * EXCLUDE (v), (((v * v + {z}) % {PRIME}) * v + {y}) % {PRIME} AS mix FROM ({sql})"
+            sql = f"SELECT number, total, walks, a, b, ({end} + mix) % {base} AS {end}, {other} FROM ({sql})"
+    return f"SELECT number, total, walks + 1 AS walks, a, b, l * b + r AS p FROM ({sql})"
+
+
+def oracle(shards: int = 8, seed: int = 11) -> str:
+    """The query as DuckDB SQL: row numbers by a window, walks by recursion, checksums by a table made from the polynomial."""
+    return f"""
+WITH RECURSIVE steps AS (
+  SELECT list_transform(range(256), lambda i: list_reduce(range(8), lambda c, k: CASE WHEN c & 1 = 1 THEN xor(3988292384, c >> 1) ELSE c >> 1 END, i)) AS t
+), own AS (
+  SELECT doc_id, strlen(coalesce(text, '')) + 1 AS size,
+    xor(list_reduce(list_transform(regexp_extract_all(hex(encode(coalesce(text, ''))), '..'), lambda h: ('0x' || h)::BIGINT),
+      lambda c, byte: xor(c >> 8, t[(xor(c, byte) & 255) + 1]), 4294967295::BIGINT), 4294967295::BIGINT) AS text_crc32
+  FROM documents, steps
+), numbered AS (
+  SELECT *, row_number() OVER (ORDER BY doc_id NULLS FIRST, size, text_crc32) - 1 AS number FROM own
+), domain AS (
+  SELECT total, a, (total + a - 1) // a AS b FROM (SELECT count(*) AS total, greatest(1, ceil(sqrt(count(*)))::BIGINT) AS a FROM documents)
+), walk AS (
+  SELECT number, total, 0::BIGINT AS walks, a, b, number AS p FROM numbered, domain
+  UNION ALL
+  {_pass_sql("SELECT * FROM walk WHERE walks = 0 OR p >= total", seed)}
+)
+SELECT doc_id, size::BIGINT AS size, text_crc32::BIGINT AS text_crc32, 'rows' AS law, (p % {shards})::INTEGER AS shard, (p // {shards})::BIGINT AS slot, NULL::INTEGER AS grown_shard
+FROM numbered JOIN (SELECT number, p FROM walk WHERE walks > 0 AND p < total) USING (number)
+"""
+
+
+ORACLE = oracle()
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All documents in 8 shards under the law ``rows``: counts at most one apart. Equal texts aren't kept together.
+    """All documents in 8 shards under the law ``rows``: counts at most one apart.
 
+    Places follow from row numbers alone. Equal texts aren't kept together: a group may hold a third of all rows, and
+    shards that took such a group whole could not have counts at most one apart.
     The texts stay at the scan: only id, size and checksum are shuffled.
     """
     placed = shard_rows(digest(read(spark, sf_dir, "documents")), ["doc_id", "size", "text_crc32"])

@@ -409,6 +409,48 @@ def test_feistel_is_a_permutation(spark):
         assert out == list(range(n))
 
 
+def test_sharding_against_sql(spark, odd):
+    import duckdb
+
+    for docs in (odd.select("doc_id", "text"), odd.select("doc_id", "text").limit(1), odd.select("doc_id", "text").limit(0), odd.select("doc_id", "text").union(odd.select("doc_id", "text"))):
+        con = duckdb.connect()
+        con.execute("CREATE TABLE documents (doc_id BIGINT, text VARCHAR)")
+        if rows := [tuple(r) for r in docs.collect()]:
+            con.executemany("INSERT INTO documents VALUES (?, ?)", rows)
+        want = con.execute(f"SELECT doc_id, size, text_crc32, shard, slot FROM ({sharding.ORACLE})").fetchall()
+        digest = sharding.digest(docs)
+        got = sharding.shard_rows(digest, ["doc_id", "size", "text_crc32"]).select("doc_id", "size", "text_crc32", "shard", "slot").collect()
+        assert sorted(map(str, want)) == sorted(str(tuple(r)) for r in got)
+        # equal texts, a quarter of the rows or more, still leave counts at most one apart
+        counts = Counter(r.shard for r in got)
+        assert not got or max(counts.values()) - min(counts.get(k, 0) for k in range(8)) <= 1
+
+
+def test_language_against_brute_force(spark):
+    """Counts, log probabilities and posteriors by plain loops over words, n-grams and languages."""
+    from densecore.llm.grams import packed_grams
+
+    rows = [("the cat and the hat", "en"), ("der Hund und die Katze", "de"), ("le chat et le chien", "fr"), ("and that is that", "en"), (None, "fr"), ("nobody's", None)]
+    model = language_id.NaiveBayes.fit(spark.createDataFrame(rows, "text string, lang string"))
+    assert model.languages == ["de", "en", "fr"]
+
+    def grams(text):
+        return Counter(int(g) for _, found in packed_grams([text], language_id.ORDERS, language_id.BUCKETS) for g in found)
+
+    counts = {lang: sum((grams(t) for t, of in rows if of == lang and t), Counter()) for lang in model.languages}
+    total = {lang: sum(c.values()) + 0.5 * language_id.BUCKETS for lang, c in counts.items()}
+    texts = ["the dog", "das Haus und der Hund", "le chien", "123 456", "", None, "chat " * 3000, "zz"]
+    pred, score = language_id.NaiveBayes(model.languages, model.log_probability).score(texts)
+    for text, p, s in zip(texts, pred, score, strict=True):
+        own = grams(text or "")
+        if not any(c.isalpha() for c in text or ""):
+            assert (p, s) == ("und", 0)
+            continue
+        logs = {lang: sum(n * np.log((counts[lang][g] + 0.5) / total[lang]) for g, n in own.items()) for lang in model.languages}
+        best = max(logs, key=logs.get)
+        assert p == best and s == pytest.approx(1 / sum(np.exp(v - logs[best]) for v in logs.values()), abs=1e-3) and 0 <= s <= 1
+
+
 def test_sharding_law(spark, odd, none):
     got = sharding.shard_rows(sharding.digest(odd), ["doc_id", "size", "text_crc32"]).collect()
     assert sorted(Counter(r.shard for r in got).values()) == [1] * 4 + [2] * 4
