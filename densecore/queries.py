@@ -18,6 +18,7 @@ from densecore.maintain import two_way as maintain_two_way
 from densecore.maintain.general import DenseSubgraphs
 from densecore.peel import frames
 from densecore.reduce import direct, reductions
+from densecore.workloads import experiments
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -327,3 +328,9 @@ def _three(s: SparkSession, d: str) -> DataFrame:
     parts = [_part(done["kcore"].at(12)), _part(done["truss"].at(8)), _all_parts(done["bicore"].at(3), "side", "id")]
     named = [p.select(F.lit(n).alias("pattern"), "part") for n, p in zip(("kcore", "truss", "bicore"), parts, strict=True)]
     return named[0].union(named[1]).union(named[2])
+
+
+# --- experiments whose results are counts, not times
+
+query("workload_index_sizes")(lambda s, d: experiments.index_sizes(s, d))
+query("workload_changes")(lambda s, d: experiments.changes(s, d))
