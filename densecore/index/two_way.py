@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from densecore.graph import basic
 from densecore.index import arrays
-from densecore.index.compact import _spread, as_rows
+from densecore.index.compact import as_rows
 from densecore.peel import frames, kernel
 from densecore.storage import stage
 
@@ -39,18 +42,19 @@ class TwoWayIndex:
         if bound > most_rows or not arrays.fits(edges, limit):
             around = stage(basic.adjacency(edges).repartition("side", "id"), "around")
             return cls(stage(as_rows(frames.relaxed(lane_starts(edges), around)[0]), "two-way"), edges)
-        graph = arrays.coded(edges, limit)
         spark = edges.sparkSession
         top = basic.param_bounds(edges).first()
-        lanes = [("A", b) for b in range(1, top["b_max"] + 1)] + [("B", a) for a in range(1, top["a_max"] + 1)]
-        shared = spark.sparkContext.broadcast(graph)
+        lanes = [("A", b) for b in range(1, (top["b_max"] or 0) + 1)] + [("B", a) for a in range(1, (top["a_max"] or 0) + 1)]
+        tasks = max(1, min(len(lanes), spark.sparkContext.defaultParallelism))
 
-        def run(batches):
-            for batch in batches:
-                for d, k in zip(batch["dir"], batch["fixed"], strict=True):
-                    yield arrays.lane_rows(shared.value, kernel.peel(shared.value, d, int(k), 1)[0], d, k)
+        def job(task: int, rows: dict) -> Iterator[pa.Table]:
+            graph = arrays.coded_rows(rows)
+            for d, k in lanes[task::tasks]:
+                yield arrays.lane_table(graph, kernel.peel(graph, d, k, 1)[0], d, k)
 
-        return cls(stage(_spread(spark, lanes, "dir string, fixed int").mapInPandas(run, arrays.ROWS), "two-way"), edges)
+        # every task has all edges and some of the lanes
+        fed = arrays.fed_edges(edges.crossJoin(F.broadcast(spark.range(tasks).withColumnRenamed("id", "lane"))), F.col("lane"))
+        return cls(stage(arrays.by_lane(fed, tasks, job, arrays.ROWS), "two-way"), edges)
 
     def points(self) -> DataFrame:
         """side, id, a, b, layer_a, layer_b: every point with a finite layer in some direction; null stands for never."""
