@@ -12,10 +12,12 @@ first, as it gives the domains of the other lanes; these are independent of each
 from __future__ import annotations
 
 import json
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -92,45 +94,103 @@ def _changed(graph: arrays.Arrays, old: np.ndarray, new: np.ndarray, direction:
     return pd.DataFrame({"dir": direction, "fixed": np.int32(fixed), "side": side, "id": ids, "old_reach": r0, "old_layer": l0, "reach": r1, "layer": l1})
 
 
+_SETTLED = "kind tinyint, x bigint, y bigint, z bigint, w bigint, note string"
+#: Kinds of rows of the settled diagonal beside nodes and edges: a changed row, the note of a lane.
+_ROW, _NOTE = 4, 5
+
+
+def _note(direction: str, fixed: int, work: tuple) -> str:
+    examined, rounds, waves = work
+    return json.dumps([direction, fixed, int(examined), int(rounds), [list(map(int, w)) for w in waves]])
+
+
+def _ends_and(rows: DataFrame, nodes: DataFrame) -> DataFrame:
+    """``rows`` in the form that tasks code, with ``nodes`` (side, id) in lane 0."""
+    return rows.union(nodes.select(F.lit(0), F.lit(arrays.NODE).cast("tinyint"), F.col("side").cast("bigint"), "id", F.lit(0).cast("bigint")))
+
+
+def _lane_rows(rows: DataFrame, lane) -> DataFrame:
+    """Index rows as rows that tasks code."""
+    kind = F.when(F.col("dir") == "B", arrays.ROW_B).otherwise(arrays.ROW_A).cast("tinyint")
+    return rows.select(lane.cast("int").alias("lane"), kind.alias("kind"), F.col("side").cast("bigint").alias("x"), F.col("id").alias("y"), (F.shiftleft(F.col("reach").cast("bigint"), 32) + F.col("layer")).alias("z"))
+
+
+def _settled_diagonal(insert: bool, numbers_only: bool):
+    def job(_: int, rows: dict) -> Iterator[pa.Table]:
+        """Nodes with 2 * new core number + (1 if an end of the batch), edges, changed rows, and a note.
+
+        Nodes and edges have the last parameter whose lanes look at them: lanes before or after the batch have both ends.
+        """
+        # nodes whose last edges leave must be known, so that their neighbours' lanes are looked at
+        side, ids, _ = rows.get(arrays.NODE, arrays.NO_ROWS)
+        graph = arrays.coded_rows(rows)
+        ends = np.unique(graph.find(side, ids))
+        old = arrays.values_of(graph, rows.get(arrays.ROW_A))
+        new, work = settle(graph, old, np.diff(graph.start) > 0, ends, "K", 0, 1, insert, numbers_only)
+        side, ids = graph.side_id(np.arange(graph.n))
+        known = np.maximum(old, new) >> np.int64(32)
+
+        def table(kind: int, x: np.ndarray, y: np.ndarray, z: np.ndarray, w: np.ndarray) -> pa.Table:
+            return pa.table({"kind": np.full(len(x), kind, np.int8), "x": x.astype(np.int64), "y": y, "z": z, "w": w, "note": pa.nulls(len(x), pa.string())})
+
+        at = np.flatnonzero(known >= 2)
+        is_end = np.zeros(graph.n, np.int64)
+        is_end[ends] = 1
+        yield table(arrays.NODE, side[at], ids[at], 2 * (new[at] >> np.int64(32)) + is_end[at], known[at])
+        u, v = graph.pairs()
+        known = known.astype(np.int32)
+        least = np.minimum(known[u], known[v])
+        at = np.flatnonzero(least >= 2)
+        yield table(arrays.EDGE, ids[u[at]], ids[v[at]], np.zeros(len(at), np.int64), least[at].astype(np.int64))
+        at = np.flatnonzero(old >> 32 != new >> 32 if numbers_only else old != new)
+        yield table(_ROW, side[at], ids[at], old[at], new[at])
+        yield pa.table({"kind": np.array([_NOTE], np.int8), **{c: np.zeros(1, np.int64) for c in "xyzw"}, "note": [_note("K", 0, work)]})
+
+    return job
+
+
+def _settled_lanes(insert: bool, numbers_only: bool):
+    def job(lane: int, rows: dict) -> Iterator[pa.Table]:
+        """Changed rows of the A and the B lane of one fixed parameter, and a note for each."""
+        fixed = lane + 2
+        side, ids, about = rows.get(arrays.NODE, arrays.NO_ROWS)
+        graph = arrays.coded_rows(rows)
+        at = graph.find(side, ids)
+        domain = np.zeros(graph.n, bool)
+        domain[at] = about >> 1 >= fixed
+        ends = np.unique(at[about & 1 == 1])
+        for direction, kind in (("A", arrays.ROW_A), ("B", arrays.ROW_B)):
+            before = arrays.values_of(graph, rows.get(kind))
+            value, work = settle(graph, before, domain, ends, direction, fixed, fixed, insert, numbers_only)
+            yield pa.Table.from_pandas(_changed(graph, before, value, direction, fixed, numbers_only).assign(note=pd.Series(dtype="str")), preserve_index=False)
+            yield pa.table({"dir": [direction], "fixed": [fixed], **{c: pa.nulls(1) for c in ("side", "id", "old_reach", "old_layer", "reach", "layer")}, "note": [_note(direction, fixed, work)]})
+
+    return job
+
+
 def _grouped(index: CompactIndex, edges: DataFrame, delta: DataFrame, insert: bool, limit: int, numbers_only: bool = False) -> tuple[DataFrame, Report]:
     """Changed rows by array-coded lanes, staged."""
     spark = edges.sparkSession
     arrays.check(delta, limit)
-    # nodes whose last edges leave must be known, so that their neighbours' lanes are looked at
-    graph = arrays.coded(edges, limit, frames.all_nodes(delta))
-    ends = coded_ends(graph, delta)
-    degree = np.diff(graph.start)
+    fed = _ends_and(arrays.fed_edges(arrays.check(edges, limit)), frames.all_nodes(delta)).union(_lane_rows(index.rows.where("dir = 'K'"), F.lit(0)))
+    settled = stage(arrays.by_lane(fed, 1, _settled_diagonal(insert, numbers_only), _SETTLED).repartition(spark.sparkContext.defaultParallelism), "diagonal")
+    of = lambda kind: settled.where(F.col("kind") == kind)
+    top = of(arrays.NODE).agg(F.max("w")).first()[0] or 0
+    inner = settled.where(F.col("kind").isin(arrays.NODE, arrays.EDGE)).select(F.explode(F.sequence(F.lit(0), F.col("w").cast("int") - 2)).alias("lane"), "kind", "x", "y", "z")
+    lanes = inner.union(_lane_rows(index.rows.where("dir <> 'K'"), F.col("fixed") - 2))
+    done = stage(arrays.by_lane(lanes, top - 1, _settled_lanes(insert, numbers_only), CHANGES + ", note string"), "lane-changes") if top >= 2 else None
+    notes = of(_NOTE).select("note")
+    half = lambda c, name: (F.shiftright(c, 32).cast("int").alias(f"{name}reach"), F.col(c).bitwiseAND((1 << 32) - 1).cast("int").alias(f"{name}layer"))
+    changed = of(_ROW).select(F.lit("K").alias("dir"), F.lit(0).alias("fixed"), F.col("x").cast("tinyint").alias("side"), F.col("y").alias("id"), *half("z", "old_"), *half("w", ""))
+    if done is not None:
+        notes = notes.union(done.where("note IS NOT NULL").select("note"))
+        changed = changed.union(done.where("note IS NULL").drop("note"))
     report = Report()
-    old = arrays.lane_values(graph, index.rows.where("dir = 'K'").select("side", "id", "reach", "layer").toPandas())
-    diagonal, (examined, rounds, waves) = settle(graph, old, degree > 0, ends, "K", 0, 1, insert, numbers_only)
-    report.examined, report.rounds = examined, rounds
-    report.waves += [("K", 0, i, *w) for i, w in enumerate(waves)]
-    shared = spark.sparkContext.broadcast((graph, diagonal, ends))
-    top = int((diagonal >> 32).max()) if graph.n else 0
-    marks = spark.createDataFrame([(d, k) for k in range(2, top + 1) for d in "AB"] or [("A", 2)], "dir string, fixed int")
-    # a marker row makes a lane known that has no rows yet; it has no nulls, so ids stay integers in pandas
-    blank = marks.select("dir", "fixed", F.lit(-1).cast("tinyint").alias("side"), F.lit(0).cast("bigint").alias("id"), F.lit(0).alias("reach"), F.lit(0).alias("layer"))
-
-    def lane(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        own, diag, at = shared.value
-        direction, fixed = key
-        before = arrays.lane_values(own, rows[rows["side"] >= 0])
-        value, (seen, rounds, waves) = settle(own, before, (diag >> 32) >= fixed, at, direction, int(fixed), int(fixed), insert, numbers_only)
-        out = _changed(own, before, value, direction, fixed, numbers_only).assign(note=None)
-        blank = {c: pd.array([None], "Int32") for c in ("old_reach", "old_layer")}
-        note = pd.DataFrame({"dir": [direction], "fixed": [np.int32(fixed)], "side": pd.array([None], "Int8"), "id": pd.array([None], "Int64"), **blank, "reach": pd.array([seen], "Int32"), "layer": pd.array([rounds], "Int32"), "note": [json.dumps([list(map(int, w)) for w in waves])]})
-        kinds = {"side": "Int8", "id": "Int64"} | {c: "Int32" for c in ("old_reach", "old_layer", "reach", "layer")}
-        return pd.concat([out.astype(kinds), note])
-
-    lanes = index.rows.where("dir <> 'K'").union(blank).groupBy("dir", "fixed").applyInPandas(lane, CHANGES + ", note string")
-    settled = stage(lanes, "lane-changes")
-    for row in settled.where("note IS NOT NULL").collect():  # one per lane
-        report.examined += row["reach"]
-        report.rounds = max(report.rounds, row["layer"])
-        report.waves += [(row["dir"], row["fixed"], i, *w) for i, w in enumerate(json.loads(row["note"]))]
-    on_diagonal = _changed(graph, old, diagonal, "K", 0, numbers_only)
-    k_rows = spark.createDataFrame(on_diagonal, CHANGES) if len(on_diagonal) else spark.createDataFrame([], CHANGES)
-    changes = stage(k_rows.union(settled.where("note IS NULL").drop("note")), "changes")
+    for direction, fixed, examined, rounds, waves in sorted((json.loads(row["note"]) for row in notes.collect()), key=lambda x: (x[0] != "K", x[1], x[0])):  # one per lane
+        report.examined += examined
+        report.rounds = max(report.rounds, rounds)
+        report.waves += [(direction, fixed, i, *w) for i, w in enumerate(waves)]
+    changes = stage(changed, "changes")
     report.changed = changes.count()
     return changes, report
 

@@ -5,7 +5,7 @@ import pytest
 
 import __spark_entry__ as entry
 
-QUERIES = ["core_from_index"]
+QUERIES = ["core_from_index", "insert_batch"]
 
 
 @pytest.mark.parametrize("name", QUERIES)
