@@ -25,12 +25,14 @@ from densecore.storage import stage
 
 LENGTH = 1024
 END_ID = 0
-_CACHE_MOST = 300_000
+#: Stretches held in each half of a worker's cache (about 0.2 kB each); others are merged again.
+_CACHE_MOST = 150_000
 #: The tokenizer starts a piece at every blank that is followed by something else than white space.
 _RUN = re.compile(r" (?=\s|$)")
 _TAIL = ".,;:!?"
 _START = re.compile(r" (?=\S)")
-_MOST_BYTES = 24_000_000
+#: Bytes of ids that a task gathers before it hands them on.
+_MOST_BYTES = 4_000_000
 
 
 def _byte_alphabet() -> dict[str, int]:

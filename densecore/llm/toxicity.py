@@ -19,7 +19,7 @@ from pyspark.sql.types import DoubleType, IntegerType, StructField, StructType
 
 from densecore.llm.grams import packed_grams
 from densecore.llm.language_id import bounded_sample
-from densecore.llm.tables import id_remainder, read
+from densecore.llm.tables import id_remainder, lean, read
 
 ORDERS = (4, 5)
 BUCKETS = 1 << 18
@@ -153,7 +153,7 @@ def predict(docs: DataFrame, model: tuple[np.ndarray, float], text: str = "text"
 
     ordered = docs.drop("score", "predicted").columns if keep_text else others.columns
     schema = StructType([*docs.select(*ordered).schema.fields, StructField("score", DoubleType()), StructField("predicted", IntegerType())])
-    return docs.select(*[F.col(text).alias("_text") if c == text else c for c in ordered], *([] if keep_text else [F.col(text).alias("_text")])).mapInPandas(run, schema)
+    return docs.select(*[F.col(text).alias("_text") if c == text else c for c in ordered], *([] if keep_text else [F.col(text).alias("_text")])).mapInPandas(lean(run), schema)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
