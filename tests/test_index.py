@@ -179,3 +179,14 @@ def test_phases_and_trace(spark, random_graph):
     for _ in range(maintain.LOOSE_BATCHES - 2):  # loose changes are gathered again
         index = maintain.insert_batch(maintain.delete_batch(index, change)[0], change)[0]
     assert values(index.rows) == before
+
+
+def test_order_counts_are_those_of_the_given_lines(spark, sf, same):
+    import math
+
+    from densecore import queries
+
+    same(queries.QUERIES["order_count"], queries.ORACLES["order_count"])
+    got = queries.QUERIES["order_count"](spark, sf).collect()
+    assert all(r.orders == math.comb(r.a + r.b, r.a) for r in got)
+    assert sum(r.nodes for r in got) == spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey").distinct().count()
