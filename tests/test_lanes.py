@@ -14,3 +14,8 @@ def test_a_lane_takes_no_rounds_of_tables_within_the_limit(spark, sf, monkeypatc
     monkeypatch.setattr(frames, "relaxed", lambda *_: pytest.fail("relaxed as tables"))
     got = rows(queries._lane(spark, sf, direction, fixed, 2))
     assert got and (want is None or got == want)
+
+
+def test_the_reaches_of_a_lane_are_those_of_its_rows(spark, sf, monkeypatch):
+    monkeypatch.setattr(frames, "relaxed", lambda *_: pytest.fail("relaxed as tables"))
+    assert rows(queries.QUERIES["lane_B"](spark, sf)) == rows(queries._lane(spark, sf, "B", 3, 2).drop("layer"))
