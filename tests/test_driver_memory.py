@@ -5,7 +5,7 @@ import pytest
 
 import __spark_entry__ as entry
 
-QUERIES = ["core_from_index", "insert_batch", "delete_batch", "compact_index"]
+QUERIES = ["core_from_index", "insert_batch", "delete_batch", "compact_index", "core_from_index_a"]
 
 
 @pytest.mark.parametrize("name", QUERIES)
