@@ -5,7 +5,7 @@ import pytest
 
 import __spark_entry__ as entry
 
-QUERIES = ["core_from_index", "insert_batch", "delete_batch", "compact_index", "core_from_index_a"]
+QUERIES = ["core_from_index", "insert_batch", "delete_batch", "compact_index", "core_from_index_a", "bicore_numbers"]
 
 
 @pytest.mark.parametrize("name", QUERIES)
