@@ -3,8 +3,8 @@
 Documents follow each other in the order of the table's partitions; each is its token ids and then the
 end id 0. Pass one tokenises every text once, staging ids with the document's offset inside its task and
 the task's number; the tasks' totals, summed up, then place every task in the whole stream. Pass two cuts
-each document where the stream crosses a multiple of the window, so a piece knows its sequence and its
-offset without any shuffle of texts or ids. The offsets are one row per task of pass one.
+each document where the stream crosses a multiple of the window, by column expressions, so a piece knows its sequence
+and its offset without any shuffle of texts or ids. The offsets are one row per task of pass one.
 """
 
 from __future__ import annotations
@@ -17,10 +17,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from densecore.llm.tables import lean, read
+from densecore.llm.tables import few_rows, lean, read
 from densecore.storage import stage
 
 LENGTH = 1024
@@ -33,6 +33,8 @@ _TAIL = ".,;:!?"
 _START = re.compile(r" (?=\S)")
 #: Bytes of ids that a task gathers before it hands them on.
 _MOST_BYTES = 4_000_000
+#: Texts that a tokenising task receives at once.
+_BATCH_ROWS = 1_000
 
 
 def _byte_alphabet() -> dict[str, int]:
@@ -143,32 +145,18 @@ def _tokenise(path: str, columns: list[str], schema: pa.Schema):
     return run
 
 
-def _cut(length: int, schema: pa.Schema):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids, begins = batch.column(batch.num_columns - 1), batch.column(batch.num_columns - 2).to_pylist()
-            rows: list[int] = []
-            out: list[tuple] = []
-            held = 0
-            for i, begin in enumerate(begins):
-                whole = ids[i].as_py()
-                total = len(whole) // 4
-                start = 0
-                while start < total:
-                    at = begin + start
-                    size = min(length - at % length, total - start)
-                    rows.append(i)
-                    out.append((start, size, total, at // length, at % length, whole[4 * start : 4 * (start + size)]))
-                    start += size
-                held += len(whole)
-                if held > _MOST_BYTES or i == len(begins) - 1:
-                    took = pa.array(rows, pa.int64())
-                    kept = [batch.column(k).take(took) for k in range(batch.num_columns - 2)]
-                    made = [pa.array(c, t) for c, t in zip(zip(*out, strict=True), [*[pa.int64()] * 5, pa.binary()], strict=True)]
-                    yield pa.RecordBatch.from_arrays([*kept, *made], schema=schema)
-                    rows, out, held = [], [], 0
+def _pieces(length: int) -> Column:
+    """The pieces of a row with ``_ids`` that begins at ``_at`` of the stream, cut at multiples of ``length``."""
+    at, total = F.col("_at"), (F.octet_length("_ids") / 4).cast("bigint")
 
-    return run
+    def piece(sequence: Column) -> Column:
+        start = F.greatest(sequence * length - at, F.lit(0).cast("bigint"))
+        size = F.least((sequence + 1) * length - at, total) - start
+        ids = F.substring("_ids", (4 * start + 1).cast("int"), (4 * size).cast("int"))
+        return F.struct(start.alias("start"), size.alias("length"), total.alias("doc_tokens"), sequence.alias("sequence_id"), (at + start - sequence * length).alias("offset"), ids.alias("ids"))
+
+    # every document has its end id, so the last sequence is not before the first
+    return F.transform(F.sequence(F.floor(at / length), F.floor((at + total - 1) / length)), piece)
 
 
 def pack(docs: DataFrame, tokenizer: str, keep: list[str] | None = None, text: str = "text", length: int = LENGTH) -> DataFrame:
@@ -188,16 +176,13 @@ def pack(docs: DataFrame, tokenizer: str, keep: list[str] | None = None, text: s
     chosen = docs.select(*keep, F.col(text).cast("string").alias("_text"))
     fields = StructType(chosen.schema.fields[:-1])
     tokens = StructType([*fields.fields]).add("_part", LongType()).add("_begin", LongType()).add("_ids", BinaryType())
-    staged = stage(chosen.mapInArrow(lean(_tokenise(tokenizer, keep, to_arrow_schema(tokens))), tokens), "tokens")
+    with few_rows(docs.sparkSession, _BATCH_ROWS):
+        staged = stage(chosen.mapInArrow(lean(_tokenise(tokenizer, keep, to_arrow_schema(tokens))), tokens), "tokens")
     totals = staged.groupBy("_part").agg(F.sum(F.octet_length("_ids").cast("bigint") / 4).cast("bigint").alias("_total"))
     before = F.sum("_total").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1))
     offsets = F.broadcast(totals.select("_part", F.coalesce(before, F.lit(0)).alias("_before")))
     placed = staged.join(offsets, "_part").select(*keep, (F.col("_before") + F.col("_begin")).alias("_at"), "_ids")
-    pieces = StructType([*fields.fields])
-    for name in ("start", "length", "doc_tokens", "sequence_id", "offset"):
-        pieces = pieces.add(name, LongType())
-    pieces = pieces.add("ids", BinaryType())
-    return placed.mapInArrow(_cut(length, to_arrow_schema(pieces)), pieces)
+    return placed.select(*keep, F.inline(_pieces(length)))
 
 
 def tokenizer_path() -> str:
