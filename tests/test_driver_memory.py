@@ -5,7 +5,10 @@ import pytest
 
 import __spark_entry__ as entry
 
-QUERIES = ["core_from_index", "insert_batch", "delete_batch", "compact_index", "core_from_index_a", "bicore_numbers"]
+QUERIES = [
+    "core_from_index", "insert_batch", "delete_batch", "compact_index", "core_from_index_a", "bicore_numbers",
+    "bicore_arrays",
+]
 
 
 @pytest.mark.parametrize("name", QUERIES)
