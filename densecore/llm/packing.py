@@ -20,7 +20,8 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from densecore.llm.tables import few_rows, lean, read
+from densecore.llm.tables import lean, read, small_batches
+from densecore.session import collect_garbage
 from densecore.storage import stage
 
 LENGTH = 1024
@@ -35,6 +36,8 @@ _START = re.compile(r" (?=\S)")
 _MOST_BYTES = 4_000_000
 #: Texts that a tokenising task receives at once.
 _BATCH_ROWS = 1_000
+#: Bytes of texts in a batch, and of rows in a row group of staged ids: mixing orders texts by length, so that long ones stand together.
+_BATCH_BYTES, _GROUP_BYTES = 4_000_000, 8_000_000
 
 
 def _byte_alphabet() -> dict[str, int]:
@@ -176,8 +179,11 @@ def pack(docs: DataFrame, tokenizer: str, keep: list[str] | None = None, text: s
     chosen = docs.select(*keep, F.col(text).cast("string").alias("_text"))
     fields = StructType(chosen.schema.fields[:-1])
     tokens = StructType([*fields.fields]).add("_part", LongType()).add("_begin", LongType()).add("_ids", BinaryType())
-    with few_rows(docs.sparkSession, _BATCH_ROWS):
-        staged = stage(chosen.mapInArrow(lean(_tokenise(tokenizer, keep, to_arrow_schema(tokens))), tokens), "tokens")
+    # heaps that earlier steps widened would stand beside the tokenising workers, and these beside the heaps of pass two
+    collect_garbage(docs.sparkSession)
+    with small_batches(docs.sparkSession, _BATCH_ROWS, _BATCH_BYTES):
+        staged = stage(chosen.mapInArrow(lean(_tokenise(tokenizer, keep, to_arrow_schema(tokens))), tokens), "tokens", _GROUP_BYTES)
+    collect_garbage(docs.sparkSession)
     totals = staged.groupBy("_part").agg(F.sum(F.octet_length("_ids").cast("bigint") / 4).cast("bigint").alias("_total"))
     before = F.sum("_total").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1))
     offsets = F.broadcast(totals.select("_part", F.coalesce(before, F.lit(0)).alias("_before")))

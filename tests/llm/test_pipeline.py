@@ -4,6 +4,8 @@ from collections import Counter
 
 import corpus_pipeline as pipeline
 from densecore.llm import block_naming, packing, tables, toxicity
+from densecore.session import collect_garbage
+from densecore.storage import stage as packing_stage
 
 
 def test_stages_keep_what_they_should(spark):
@@ -42,3 +44,32 @@ def test_stages_keep_what_they_should(spark):
     for p in pieces:
         held[p.doc_id] += p.length
     assert held == Counter({i: n * tokens[i] for i, n in copies.items()})
+
+
+def test_packing_holds_little_of_long_texts_at_once(spark, monkeypatch):
+    """Batches and row groups are bounded by bytes, heaps are narrowed before each pass, and the pieces are whole."""
+    import glob
+
+    import pyarrow as pa
+    import pyarrow.parquet as pq
+    from pyspark.sql import functions as F
+
+    def sizes(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([batch.nbytes])], names=["size"])
+
+    # words that don't repeat: row groups are bounded by their bytes as written
+    words = F.transform(F.sequence(F.lit(1), F.lit(600)), lambda k: F.sha2(F.concat_ws("/", "id", k), 256))
+    docs = spark.range(0, 400, 1, 1).select(F.col("id").alias("doc_id"), F.array_join(words, " ").alias("text"))
+    with tables.small_batches(spark, packing._BATCH_ROWS, packing._BATCH_BYTES):
+        assert max(r.size for r in docs.mapInArrow(sizes, "size bigint").collect()) < 2 * packing._BATCH_BYTES
+
+    staged, asked = [], []
+    monkeypatch.setattr(packing, "stage", lambda *a: staged.append(packing_stage(*a)) or staged[-1])
+    monkeypatch.setattr(packing, "collect_garbage", lambda s: asked.append(collect_garbage(s)))
+    pieces = packing.packed_digest(docs)
+    groups = [m.row_group(k).total_byte_size for f in glob.glob(f"{staged[0]._densecore_path.removeprefix('file:')}/*.parquet") for m in [pq.read_metadata(f)] for k in range(m.num_row_groups)]
+    assert len(groups) > 1 and max(groups) <= 3 * packing._GROUP_BYTES
+    assert len(asked) == 2 and min(asked) == spark.sparkContext.defaultParallelism
+    got = pieces.groupBy("doc_id").agg(F.sum("length").alias("n"), F.max("doc_tokens").alias("total")).collect()
+    assert len(got) == 400 and all(r.n == r.total for r in got)
