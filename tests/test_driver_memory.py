@@ -9,6 +9,7 @@ QUERIES = [
     "core_from_index", "insert_batch", "delete_batch", "compact_index", "core_from_index_a", "bicore_numbers",
     "bicore_arrays", "certify", "diagonal_cores", "hierarchy_violations", "index_size_formula", "layer_subgraph",
     "layer_degree",
+    "core_hierarchy",
 ]
 
 
