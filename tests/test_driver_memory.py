@@ -10,6 +10,7 @@ QUERIES = [
     "bicore_arrays", "certify", "diagonal_cores", "hierarchy_violations", "index_size_formula", "layer_subgraph",
     "layer_degree",
     "core_hierarchy",
+    "delete_one_compact",
 ]
 
 
