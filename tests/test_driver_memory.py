@@ -11,6 +11,7 @@ QUERIES = [
     "layer_degree",
     "core_hierarchy",
     "delete_one_compact",
+    "index_agreement",
 ]
 
 
