@@ -12,6 +12,7 @@ QUERIES = [
     "core_hierarchy",
     "delete_one_compact",
     "index_agreement",
+    "insert_batch_equals_rebuild",
 ]
 
 
