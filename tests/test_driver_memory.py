@@ -13,6 +13,7 @@ QUERIES = [
     "delete_one_compact",
     "index_agreement",
     "insert_batch_equals_rebuild",
+    "insert_one_compact",
 ]
 
 
