@@ -14,6 +14,7 @@ QUERIES = [
     "index_agreement",
     "insert_batch_equals_rebuild",
     "insert_one_compact",
+    "delete_batch_equals_rebuild",
 ]
 
 
