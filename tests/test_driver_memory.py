@@ -15,6 +15,7 @@ QUERIES = [
     "insert_batch_equals_rebuild",
     "insert_one_compact",
     "delete_batch_equals_rebuild",
+    "drop_nodes",
 ]
 
 
