@@ -16,6 +16,7 @@ QUERIES = [
     "insert_one_compact",
     "delete_batch_equals_rebuild",
     "drop_nodes",
+    "drop_numbers",
 ]
 
 
