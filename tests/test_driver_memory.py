@@ -17,6 +17,7 @@ QUERIES = [
     "delete_batch_equals_rebuild",
     "drop_nodes",
     "drop_numbers",
+    "lower_layers",
 ]
 
 
