@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from densecore.llm.tables import lean, read, small_batches
-from densecore.session import collect_garbage
+from densecore.session import collect_garbage, garbage_collected
 from densecore.storage import stage
 
 LENGTH = 1024
@@ -37,7 +37,7 @@ _MOST_BYTES = 4_000_000
 #: Texts that a tokenising task receives at once.
 _BATCH_ROWS = 1_000
 #: Bytes of texts in a batch, and of rows in a row group of staged ids: mixing orders texts by length, so that long ones stand together.
-_BATCH_BYTES, _GROUP_BYTES = 4_000_000, 8_000_000
+_BATCH_BYTES, _GROUP_BYTES = 4_000_000, 2_000_000
 
 
 def _byte_alphabet() -> dict[str, int]:
@@ -133,24 +133,26 @@ def _tokenise(path: str, columns: list[str], schema: pa.Schema):
             texts, start = batch.column(batch.num_columns - 1), 0
             ids: list[bytes] = []
             starts: list[int] = []
+            sizes: list[int] = []
             held = 0
             for i in range(batch.num_rows):
                 one = encoder.encode(texts[i].as_py() or "") + end
                 ids.append(one)
                 starts.append(at)
-                at += len(one) // 4
+                sizes.append(len(one) // 4)
+                at += sizes[-1]
                 held += len(one)
                 if held > _MOST_BYTES or i == batch.num_rows - 1:
                     kept = [batch.column(k).slice(start, i + 1 - start) for k in range(batch.num_columns - 1)]
-                    yield pa.RecordBatch.from_arrays([*kept, pa.array([part] * len(ids), pa.int64()), pa.array(starts, pa.int64()), pa.array(ids, pa.large_binary() if held > 2**31 else pa.binary())], schema=schema)
-                    ids, starts, held, start = [], [], 0, i + 1
+                    yield pa.RecordBatch.from_arrays([*kept, pa.array([part] * len(ids), pa.int64()), pa.array(starts, pa.int64()), pa.array(sizes, pa.int64()), pa.array(ids, pa.large_binary() if held > 2**31 else pa.binary())], schema=schema)
+                    ids, starts, sizes, held, start = [], [], [], 0, i + 1
 
     return run
 
 
 def _pieces(length: int) -> Column:
-    """The pieces of a row with ``_ids`` that begins at ``_at`` of the stream, cut at multiples of ``length``."""
-    at, total = F.col("_at"), (F.octet_length("_ids") / 4).cast("bigint")
+    """The pieces of a row with ``_tokens`` ``_ids`` that begins at ``_at`` of the stream, cut at multiples of ``length``."""
+    at, total = F.col("_at"), F.col("_tokens")
 
     def piece(sequence: Column) -> Column:
         start = F.greatest(sequence * length - at, F.lit(0).cast("bigint"))
@@ -178,16 +180,18 @@ def pack(docs: DataFrame, tokenizer: str, keep: list[str] | None = None, text: s
         raise ValueError(f"columns of pieces can't be kept: {sorted(clash)}")
     chosen = docs.select(*keep, F.col(text).cast("string").alias("_text"))
     fields = StructType(chosen.schema.fields[:-1])
-    tokens = StructType([*fields.fields]).add("_part", LongType()).add("_begin", LongType()).add("_ids", BinaryType())
+    tokens = StructType([*fields.fields]).add("_part", LongType()).add("_begin", LongType()).add("_tokens", LongType()).add("_ids", BinaryType())
     # heaps that earlier steps widened would stand beside the tokenising workers, and these beside the heaps of pass two
     collect_garbage(docs.sparkSession)
     with small_batches(docs.sparkSession, _BATCH_ROWS, _BATCH_BYTES):
         staged = stage(chosen.mapInArrow(lean(_tokenise(tokenizer, keep, to_arrow_schema(tokens))), tokens), "tokens", _GROUP_BYTES)
     collect_garbage(docs.sparkSession)
-    totals = staged.groupBy("_part").agg(F.sum(F.octet_length("_ids").cast("bigint") / 4).cast("bigint").alias("_total"))
+    totals = staged.groupBy("_part").agg(F.sum("_tokens").alias("_total"))
     before = F.sum("_total").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1))
     offsets = F.broadcast(totals.select("_part", F.coalesce(before, F.lit(0)).alias("_before")))
-    placed = staged.join(offsets, "_part").select(*keep, (F.col("_before") + F.col("_begin")).alias("_at"), "_ids")
+    # where a task of pass one began, the executor that reads it collects what it has read since the last of them
+    at = F.col("_before") + F.when(F.col("_begin") == 0, F.length(garbage_collected()) * 0).otherwise(F.col("_begin"))
+    placed = staged.join(offsets, "_part").select(*keep, at.alias("_at"), "_tokens", "_ids")
     return placed.select(*keep, F.inline(_pieces(length)))
 
 

@@ -73,3 +73,25 @@ def test_packing_holds_little_of_long_texts_at_once(spark, monkeypatch):
     assert len(asked) == 2 and min(asked) == spark.sparkContext.defaultParallelism
     got = pieces.groupBy("doc_id").agg(F.sum("length").alias("n"), F.max("doc_tokens").alias("total")).collect()
     assert len(got) == 400 and all(r.n == r.total for r in got)
+
+
+def test_packing_collects_between_parts_and_counts_without_ids(spark, monkeypatch):
+    """Pass two keeps heaps small: small row groups, a collection where a part of the stream begins, totals without the ids."""
+    import glob
+
+    import pyarrow.parquet as pq
+    from pyspark.sql import functions as F
+
+    words = F.transform(F.sequence(F.lit(1), F.lit(900)), lambda k: F.sha2(F.concat_ws("/", "id", k), 256))
+    docs = spark.range(0, 120, 1, 1).select(F.col("id").alias("doc_id"), F.array_join(words, " ").alias("text"))
+    staged = []
+    monkeypatch.setattr(packing, "stage", lambda *a: staged.append(packing_stage(*a)) or staged[-1])
+    pieces = packing.packed_digest(docs)
+    plan = pieces._jdf.queryExecution().optimizedPlan().toString()
+    assert "java.lang.System, gc" in plan and "octet_length" not in plan
+    files = glob.glob(f"{staged[0]._densecore_path.removeprefix('file:')}/*.parquet")
+    groups = [m.row_group(k).total_byte_size for f in files for m in [pq.read_metadata(f)] for k in range(m.num_row_groups)]
+    assert len(groups) > 3 and max(groups) < 6_000_000
+    # the stream is gapless: every sequence but the last is full
+    rows = sorted((r.sequence_id, r.offset, r.length) for r in pieces.collect())
+    assert [s * 1024 + o for s, o, _ in rows] == [0, *(s * 1024 + o + n for s, o, n in rows[:-1])]
