@@ -50,7 +50,7 @@ class TwoWayIndex:
         def job(task: int, rows: dict) -> Iterator[pa.Table]:
             graph = arrays.coded_rows(rows)
             for d, k in lanes[task::tasks]:
-                yield arrays.lane_table(graph, kernel.peel(graph, d, k, 1)[0], d, k)
+                yield from arrays.lane_tables(graph, kernel.peel(graph, d, k, 1)[0], d, k)
 
         # every task has all edges and some of the lanes
         fed = arrays.fed_edges(edges.crossJoin(F.broadcast(spark.range(tasks).withColumnRenamed("id", "lane"))), F.col("lane"))

@@ -94,8 +94,7 @@ def _changed(graph: arrays.Arrays, old: np.ndarray, new: np.ndarray, direction:
     return pd.DataFrame({"dir": direction, "fixed": np.int32(fixed), "side": side, "id": ids, "old_reach": r0, "old_layer": l0, "reach": r1, "layer": l1})
 
 
-_SETTLED = "kind tinyint, x bigint, y bigint, z bigint, w bigint, note string"
-#: Kinds of rows of the settled diagonal beside nodes and edges: a changed row, the note of a lane.
+#: Kinds of packed rows of the settled diagonal beside nodes and edges: changed rows, the bytes of a lane's note.
 _ROW, _NOTE = 4, 5
 
 
@@ -117,7 +116,7 @@ def _lane_rows(rows: DataFrame, lane) -> DataFrame:
 
 def _settled_diagonal(insert: bool, numbers_only: bool):
     def job(_: int, rows: dict) -> Iterator[pa.Table]:
-        """Nodes with 2 * new core number + (1 if an end of the batch), edges, changed rows, and a note.
+        """Packed nodes with 2 * new core number + (1 if an end of the batch), edges, changed rows, and a note.
 
         Nodes and edges have the last parameter whose lanes look at them: lanes before or after the batch have both ends.
         """
@@ -125,26 +124,19 @@ def _settled_diagonal(insert: bool, numbers_only: bool):
         side, ids, _ = rows.get(arrays.NODE, arrays.NO_ROWS)
         graph = arrays.coded_rows(rows)
         ends = np.unique(graph.find(side, ids))
-        old = arrays.values_of(graph, rows.get(arrays.ROW_A))
+        old = arrays.values_of(graph, rows.pop(arrays.ROW_A, None))
         new, work = settle(graph, old, np.diff(graph.start) > 0, ends, "K", 0, 1, insert, numbers_only)
         side, ids = graph.side_id(np.arange(graph.n))
-        known = np.maximum(old, new) >> np.int64(32)
-
-        def table(kind: int, x: np.ndarray, y: np.ndarray, z: np.ndarray, w: np.ndarray) -> pa.Table:
-            return pa.table({"kind": np.full(len(x), kind, np.int8), "x": x.astype(np.int64), "y": y, "z": z, "w": w, "note": pa.nulls(len(x), pa.string())})
-
+        known = (np.maximum(old, new) >> np.int64(32)).astype(np.int32)
         at = np.flatnonzero(known >= 2)
         is_end = np.zeros(graph.n, np.int64)
         is_end[ends] = 1
-        yield table(arrays.NODE, side[at], ids[at], 2 * (new[at] >> np.int64(32)) + is_end[at], known[at])
-        u, v = graph.pairs()
-        known = known.astype(np.int32)
-        least = np.minimum(known[u], known[v])
-        at = np.flatnonzero(least >= 2)
-        yield table(arrays.EDGE, ids[u[at]], ids[v[at]], np.zeros(len(at), np.int64), least[at].astype(np.int64))
+        yield from arrays.packed(0, arrays.NODE, side[at], ids[at], 2 * (new[at] >> np.int64(32)) + is_end[at], known[at])
         at = np.flatnonzero(old >> 32 != new >> 32 if numbers_only else old != new)
-        yield table(_ROW, side[at], ids[at], old[at], new[at])
-        yield pa.table({"kind": np.array([_NOTE], np.int8), **{c: np.zeros(1, np.int64) for c in "xyzw"}, "note": [_note("K", 0, work)]})
+        yield from arrays.packed(0, _ROW, side[at], ids[at], old[at], new[at])
+        del side, ids, is_end, old, new
+        yield from arrays.packed_edges(graph, known)
+        yield from arrays.packed(0, _NOTE, np.frombuffer(_note("K", 0, work).encode(), np.int8))
 
     return job
 
@@ -153,14 +145,14 @@ def _settled_lanes(insert: bool, numbers_only: bool):
     def job(lane: int, rows: dict) -> Iterator[pa.Table]:
         """Changed rows of the A and the B lane of one fixed parameter, and a note for each."""
         fixed = lane + 2
-        side, ids, about = rows.get(arrays.NODE, arrays.NO_ROWS)
         graph = arrays.coded_rows(rows)
+        side, ids, about = rows.pop(arrays.NODE, arrays.NO_ROWS)
         at = graph.find(side, ids)
         domain = np.zeros(graph.n, bool)
         domain[at] = about >> 1 >= fixed
         ends = np.unique(at[about & 1 == 1])
         for direction, kind in (("A", arrays.ROW_A), ("B", arrays.ROW_B)):
-            before = arrays.values_of(graph, rows.get(kind))
+            before = arrays.values_of(graph, rows.pop(kind, None))
             value, work = settle(graph, before, domain, ends, direction, fixed, fixed, insert, numbers_only)
             yield pa.Table.from_pandas(_changed(graph, before, value, direction, fixed, numbers_only).assign(note=pd.Series(dtype="str")), preserve_index=False)
             yield pa.table({"dir": [direction], "fixed": [fixed], **{c: pa.nulls(1) for c in ("side", "id", "old_reach", "old_layer", "reach", "layer")}, "note": [_note(direction, fixed, work)]})
@@ -170,23 +162,21 @@ def _settled_lanes(insert: bool, numbers_only: bool):
 
 def _grouped(index: CompactIndex, edges: DataFrame, delta: DataFrame, insert: bool, limit: int, numbers_only: bool = False) -> tuple[DataFrame, Report]:
     """Changed rows by array-coded lanes, staged."""
-    spark = edges.sparkSession
     arrays.check(delta, limit)
     fed = _ends_and(arrays.fed_edges(arrays.check(edges, limit)), frames.all_nodes(delta)).union(_lane_rows(index.rows.where("dir = 'K'"), F.lit(0)))
-    settled = stage(arrays.by_lane(fed, 1, _settled_diagonal(insert, numbers_only), _SETTLED).repartition(spark.sparkContext.defaultParallelism), "diagonal")
-    of = lambda kind: settled.where(F.col("kind") == kind)
-    top = of(arrays.NODE).agg(F.max("w")).first()[0] or 0
-    inner = settled.where(F.col("kind").isin(arrays.NODE, arrays.EDGE)).select(F.explode(F.sequence(F.lit(0), F.col("w").cast("int") - 2)).alias("lane"), "kind", "x", "y", "z")
-    lanes = inner.union(_lane_rows(index.rows.where("dir <> 'K'"), F.col("fixed") - 2))
+    settled = stage(arrays.by_lane(fed, 1, _settled_diagonal(insert, numbers_only), arrays.PACKED), "diagonal", arrays.PACKED_BYTES)
+    top = arrays.unpacked(settled, arrays.NODE).agg(F.max("w")).first()[0] or 0
+    lanes = arrays.to_lanes(settled).union(arrays.pack(_lane_rows(index.rows.where("dir <> 'K'"), F.col("fixed") - 2)))
     done = stage(arrays.by_lane(lanes, top - 1, _settled_lanes(insert, numbers_only), CHANGES + ", note string"), "lane-changes") if top >= 2 else None
-    notes = of(_NOTE).select("note")
+    # a long note is in more than one row
+    notes = [b"".join(bytes(row["x"]) for row in settled.where(F.col("kind") == _NOTE).withColumn("_at", F.monotonically_increasing_id()).orderBy("_at").select("x").collect()).decode()]
     half = lambda c, name: (F.shiftright(c, 32).cast("int").alias(f"{name}reach"), F.col(c).bitwiseAND((1 << 32) - 1).cast("int").alias(f"{name}layer"))
-    changed = of(_ROW).select(F.lit("K").alias("dir"), F.lit(0).alias("fixed"), F.col("x").cast("tinyint").alias("side"), F.col("y").alias("id"), *half("z", "old_"), *half("w", ""))
+    changed = arrays.unpacked(settled, _ROW).select(F.lit("K").alias("dir"), F.lit(0).alias("fixed"), F.col("x").cast("tinyint").alias("side"), F.col("y").alias("id"), *half("z", "old_"), *half("w", ""))
     if done is not None:
-        notes = notes.union(done.where("note IS NOT NULL").select("note"))
+        notes += [row["note"] for row in done.where("note IS NOT NULL").select("note").collect()]
         changed = changed.union(done.where("note IS NULL").drop("note"))
     report = Report()
-    for direction, fixed, examined, rounds, waves in sorted((json.loads(row["note"]) for row in notes.collect()), key=lambda x: (x[0] != "K", x[1], x[0])):  # one per lane
+    for direction, fixed, examined, rounds, waves in sorted(map(json.loads, notes), key=lambda x: (x[0] != "K", x[1], x[0])):  # one per lane
         report.examined += examined
         report.rounds = max(report.rounds, rounds)
         report.waves += [(direction, fixed, i, *w) for i, w in enumerate(waves)]
@@ -263,12 +253,12 @@ def _apply(index: CompactIndex, batch: DataFrame, insert: bool, strategy: str, l
     return CompactIndex(rows, edges), report
 
 
-def insert_batch(index: CompactIndex, batch: DataFrame, strategy: str = "auto", limit: int = arrays.LIMIT) -> tuple[CompactIndex, Report]:
+def insert_batch(index: CompactIndex, batch: DataFrame, strategy: str = "auto", limit: int = arrays.TASK_LIMIT) -> tuple[CompactIndex, Report]:
     """The index after inserting edges ``u, v``; new nodes are welcome, present edges change nothing."""
     return _apply(index, batch, True, strategy, limit)
 
 
-def delete_batch(index: CompactIndex, batch: DataFrame, strategy: str = "auto", limit: int = arrays.LIMIT) -> tuple[CompactIndex, Report]:
+def delete_batch(index: CompactIndex, batch: DataFrame, strategy: str = "auto", limit: int = arrays.TASK_LIMIT) -> tuple[CompactIndex, Report]:
     """The index after deleting edges ``u, v``; absent edges change nothing, nodes without edges vanish."""
     return _apply(index, batch, False, strategy, limit)
 
@@ -310,7 +300,7 @@ def bundle(indexes: dict[str, CompactIndex], deltas: dict[str, DataFrame]) -> di
 # --- the two phases of deletion, apart
 
 
-def drop_numbers(index: CompactIndex, batch: DataFrame, limit: int = arrays.LIMIT) -> DataFrame:
+def drop_numbers(index: CompactIndex, batch: DataFrame, limit: int = arrays.TASK_LIMIT) -> DataFrame:
     """dir, fixed, side, id, old_reach, new_reach of rows whose number falls under a deletion: the first phase alone.
 
     A graph or batch beyond ``limit`` has no phases: its rows come from the whole relaxation.
@@ -323,7 +313,7 @@ def drop_numbers(index: CompactIndex, batch: DataFrame, limit: int = arrays.LIMI
     return old.join(after, _KEY, "left").where("new_reach IS NULL OR new_reach < old_reach").select(*_KEY, "old_reach", F.coalesce("new_reach", F.lit(0)).alias("new_reach"))
 
 
-def lower_layers(index: CompactIndex, batch: DataFrame, limit: int = arrays.LIMIT) -> DataFrame:
+def lower_layers(index: CompactIndex, batch: DataFrame, limit: int = arrays.TASK_LIMIT) -> DataFrame:
     """dir, fixed, side, id, reach, old_layer, new_layer of rows that keep their number but leave earlier: what the second phase lowers."""
     delta, edges = _changed_edges(index, batch, False)
     if _strategy("auto", edges, delta, limit) == "grouped":
