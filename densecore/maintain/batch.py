@@ -23,8 +23,9 @@ from pyspark.sql import functions as F
 
 from densecore.graph import basic
 from densecore.index import arrays
-from densecore.index.compact import CompactIndex, as_rows, as_state, lane_domains
+from densecore.index.compact import CompactIndex, as_rows, as_state, fed_rows, lane_domains
 from densecore.peel import frames, kernel
+from densecore.session import collect_garbage
 from densecore.storage import stage
 
 _KEY = ["dir", "fixed", "side", "id"]
@@ -108,12 +109,6 @@ def _ends_and(rows: DataFrame, nodes: DataFrame) -> DataFrame:
     return rows.union(nodes.select(F.lit(0), F.lit(arrays.NODE).cast("tinyint"), F.col("side").cast("bigint"), "id", F.lit(0).cast("bigint")))
 
 
-def _lane_rows(rows: DataFrame, lane) -> DataFrame:
-    """Index rows as rows that tasks code."""
-    kind = F.when(F.col("dir") == "B", arrays.ROW_B).otherwise(arrays.ROW_A).cast("tinyint")
-    return rows.select(lane.cast("int").alias("lane"), kind.alias("kind"), F.col("side").cast("bigint").alias("x"), F.col("id").alias("y"), (F.shiftleft(F.col("reach").cast("bigint"), 32) + F.col("layer")).alias("z"))
-
-
 def _settled_diagonal(insert: bool, numbers_only: bool):
     def job(_: int, rows: dict) -> Iterator[pa.Table]:
         """Packed nodes with 2 * new core number + (1 if an end of the batch), edges, changed rows, and a note.
@@ -163,10 +158,12 @@ def _settled_lanes(insert: bool, numbers_only: bool):
 def _grouped(index: CompactIndex, edges: DataFrame, delta: DataFrame, insert: bool, limit: int, numbers_only: bool = False) -> tuple[DataFrame, Report]:
     """Changed rows by array-coded lanes, staged."""
     arrays.check(delta, limit)
-    fed = _ends_and(arrays.fed_edges(arrays.check(edges, limit)), frames.all_nodes(delta)).union(_lane_rows(index.rows.where("dir = 'K'"), F.lit(0)))
+    fed = _ends_and(arrays.fed_edges(arrays.check(edges, limit)), frames.all_nodes(delta)).union(fed_rows(index.rows.where("dir = 'K'"), F.lit(0)))
     settled = stage(arrays.by_lane(fed, 1, _settled_diagonal(insert, numbers_only), arrays.PACKED), "diagonal", arrays.PACKED_BYTES)
     top = arrays.unpacked(settled, arrays.NODE).agg(F.max("w")).first()[0] or 0
-    lanes = arrays.to_lanes(settled).union(arrays.pack(_lane_rows(index.rows.where("dir <> 'K'"), F.col("fixed") - 2)))
+    lanes = arrays.to_lanes(settled).union(arrays.pack(fed_rows(index.rows.where("dir <> 'K'"), F.col("fixed") - 2)))
+    if not arrays.fits(edges):
+        collect_garbage(edges.sparkSession)
     done = stage(arrays.by_lane(lanes, top - 1, _settled_lanes(insert, numbers_only), CHANGES + ", note string"), "lane-changes") if top >= 2 else None
     # a long note is in more than one row
     notes = [b"".join(bytes(row["x"]) for row in settled.where(F.col("kind") == _NOTE).withColumn("_at", F.monotonically_increasing_id()).orderBy("_at").select("x").collect()).decode()]

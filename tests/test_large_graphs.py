@@ -5,10 +5,13 @@ import pytest
 
 import __spark_entry__ as entry
 from densecore.index import arrays
+from densecore.index.compact import CompactIndex
 from densecore.peel import frames, kernel
+from densecore.storage import stage
 
 QUERIES = [
     "core_from_index",
+    "diagonal_cores", "certify",
 ]
 
 
@@ -47,3 +50,17 @@ def test_ids_far_apart_and_close_together(shift, spread):
     a, b = graph.pairs()
     assert sorted(zip(graph.left_ids[a].tolist(), graph.right_ids[b - graph.n_left].tolist(), strict=True)) == sorted(zip(u.tolist(), v.tolist(), strict=True))
     assert graph.counts(np.arange(graph.n) % 2 == 0).tolist() == [int((graph.nbr[graph.start[k] : graph.start[k + 1]] % 2 == 0).sum()) for k in range(graph.n)]
+
+
+def test_faults_by_arrays_are_those_by_joins(spark):
+    edges = spark.createDataFrame([(u, v) for u in range(6) for v in range(5) if (u * 7 + v * 5) % 3], "u bigint, v bigint").coalesce(1)
+    index = CompactIndex.build(edges)
+    rows = index.rows
+    stray = rows.where("dir = 'K' AND id = 1").selectExpr("'A' AS dir", "7 AS fixed", "side", "id", "reach", "layer")
+    broken = stage(rows.withColumn("layer", rows.layer + (rows.id == 3).cast("int")).where("dir <> 'B' OR id <> 2").where("dir <> 'K' OR id <> 4").union(stray), "broken")
+    by_arrays, by_joins = CompactIndex(broken, index.edges), CompactIndex(broken, index.edges)
+    by_joins.limit = 0
+    found = sorted(by_arrays.certify().collect())
+    assert found == sorted(by_joins.certify().collect())
+    assert {row.fault for row in found} == {"layer", "domain"}
+    assert index.certify().isEmpty()
