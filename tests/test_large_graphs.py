@@ -11,6 +11,7 @@ from densecore.storage import stage
 
 QUERIES = [
     "core_from_index",
+    "hierarchy_violations",
     "index_size_formula",
     "core_from_index_a",
     "compact_index",
