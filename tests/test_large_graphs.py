@@ -11,6 +11,7 @@ from densecore.storage import stage
 
 QUERIES = [
     "core_from_index",
+    "layer_degree",
     "layer_subgraph",
     "hierarchy_violations",
     "index_size_formula",
