@@ -11,6 +11,7 @@ from densecore.storage import stage
 
 QUERIES = [
     "core_from_index",
+    "insert_batch",
     "lane_B",
     "layer_degree",
     "layer_subgraph",
